@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import metric_join, minhash, packing, pii, quality, recompress, secrets, simhash
+from . import metric_join, minhash, packing, pii, quality, recompress, secrets, sentencepiece_scan, simhash, token_counts
 from .common import load
 
 
@@ -20,6 +20,10 @@ def op3_simhash_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.edited_fingerprints(load(spark, sf_dir, "documents"))
 
 
+def op4_sentencepiece_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return sentencepiece_scan.digest(load(spark, sf_dir, "documents"))
+
+
 def op5_length_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(load(spark, sf_dir, "documents"))
 
@@ -32,6 +36,10 @@ def op7_contextual_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.find(load(spark, sf_dir, "documents"))
 
 
+def op8_edit_aware_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return token_counts.count(load(spark, sf_dir, "documents"), edits=token_counts.sample_edits("text")).drop("lengths", "counts")
+
+
 def op9_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return minhash.near_duplicates(load(spark, sf_dir, "documents"))
 
@@ -40,5 +48,5 @@ def op10_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return recompress.digest(load(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_quality_bayes, op2_embedding_near_dedup, op3_simhash_fingerprints, op5_length_packing, op6_secret_scan, op7_contextual_pii, op9_minhash_near_dedup, op10_substring_dedup)}
+QUERIES = {f.__name__: f for f in (op1_quality_bayes, op2_embedding_near_dedup, op3_simhash_fingerprints, op4_sentencepiece_scan, op5_length_packing, op6_secret_scan, op7_contextual_pii, op8_edit_aware_counts, op9_minhash_near_dedup, op10_substring_dedup)}
 ORACLES: dict[str, str] = {}
