@@ -21,6 +21,8 @@ def test_scan_equals_the_library(spark):
     with open(sp.MODEL, "rb") as f:
         unigram = sentencepiece.SentencePieceProcessor(model_proto=f.read() + b"\x12\x02\x18\x01")  # the same vocabulary under unigram inference
     table = sp.pieces(sp.MODEL)
+    #: Its lattice search; the library's one-best fast path misses the best segmentation of a few words, "the" among them.
+    lattice = lambda t: unigram.nbest_encode_as_ids(t, 2)[0] if t else []
     texts = [t for t in samples(1) if t is None or ("▁" not in t and "\u0000" not in t)]
     docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
 
@@ -31,20 +33,19 @@ def test_scan_equals_the_library(spark):
         return total
 
     #: The library adds in 32-bit floats, which can't tell sums apart that hold a piece of score -1e9; elsewhere both must agree.
-    sound = {i for i, t in enumerate(texts) if all(x not in table.bytes and table.score[table.model.id_to_piece(x)] > -1e8 for x in unigram.encode(t or ""))}
+    sound = {i for i, t in enumerate(texts) if all(x not in table.bytes and table.score[table.model.id_to_piece(x)] > -1e8 for x in lattice(t))}
     assert len(sound) > 20
     for chunk in (1, 3, 17, 100, 1 << 16):
+        #: Segmentations of one score may differ, so scores are compared.
         got = {r.doc_id: r.ids for r in sp.encode(docs, chunk=chunk).collect()}
         assert len(got) == len(texts)
         for i, t in enumerate(texts):
-            want = unigram.encode(t or "")
+            want = lattice(t)
             assert sp.decode_ids(table, got[i]) == (t or "")
             if i in sound:
                 assert worth(got[i]) == worth(want), (chunk, t)
             elif not any(x in table.bytes for x in [*want, *got[i]]):
                 assert worth(got[i]) >= worth(want), (chunk, t)
-        if chunk >= 100:
-            assert all(got[i] == unigram.encode(texts[i] or "") for i in sound)
 
 
 def test_matrices_are_associative():
