@@ -59,7 +59,7 @@ class Trigrams:
         if got is None:
             l1, l2, l3 = self.weights
             c1 = self.c1.get(m)
-            p1 = c1 / self.total if c1 else 1 / (self.total + len(self.c1))
+            p1 = c1 / self.total if c1 else 1 / max(self.total + len(self.c1), 1)
             h1, h2 = self.h1.get(b), self.h2.get((a, b))
             p2 = self.c2.get((b, m), 0) / h1 if h1 else None
             if h2:

@@ -185,7 +185,7 @@ def agg_percentile(spark, sf):
 
 @query("SELECT source, count(*) FILTER (lang = 'en') AS en, count(*) FILTER (lang = 'de') AS de, count(*) FILTER (lang = 'fr') AS fr FROM documents GROUP BY source")
 def agg_pivot(spark, sf):
-    return table(spark, sf, "documents").groupBy("source").pivot("lang", ["en", "de", "fr"]).agg(F.count("*")).na.fill(0)
+    return table(spark, sf, "documents").groupBy("source").pivot("lang", ["en", "de", "fr"]).agg(F.count("doc_id")).na.fill(0)
 
 
 # ---- windows, order, sets
@@ -278,8 +278,8 @@ def _sql_query(name, spark_sql, duck_sql=None):
 _sql_query("sub_scalar", "SELECT doc_id FROM documents WHERE n_chars > (SELECT avg(n_chars) FROM documents)")
 _sql_query("sub_exists", "SELECT doc_id FROM documents d WHERE EXISTS (SELECT 1 FROM labels l WHERE l.doc_id = d.doc_id AND l.toxic = 1)")
 _sql_query("cte_recursive", "WITH RECURSIVE t(n, s) AS (SELECT 1, 1 UNION ALL SELECT n + 1, s + n + 1 FROM t WHERE n < 30) SELECT n, s FROM t")
-_sql_query("fn_string", "SELECT doc_id, lower(source) AS a, length(text) AS b, substring(text, 3, 5) AS c, left(text, 4) AS d, right(text, 3) AS e, reverse(left(text, 6)) AS f, instr(text, 'the') AS g, translate(left(text, 9), 'aeiou', 'AEIOU') AS h, regexp_replace(left(text, 40), '[a-e]+', '_') AS i, levenshtein(left(text, 8), left(source, 8)) AS j, md5(text) AS k, concat_ws('-', lang, source) AS l FROM documents",
-           "SELECT doc_id, lower(source) AS a, length(text) AS b, substring(text, 3, 5) AS c, left(text, 4) AS d, right(text, 3) AS e, reverse(left(text, 6)) AS f, instr(text, 'the') AS g, translate(left(text, 9), 'aeiou', 'AEIOU') AS h, regexp_replace(left(text, 40), '[a-e]+', '_', 'g') AS i, levenshtein(left(text, 8), left(source, 8)) AS j, md5(text) AS k, concat_ws('-', lang, source) AS l FROM documents")
+_sql_query("fn_string", "SELECT doc_id, lower(source) AS a, length(text) AS b, substring(text, 3, 5) AS c, left(text, 4) AS d, right(text, 3) AS e, reverse(left(text, 6)) AS f, instr(text, 'the') AS g, translate(left(text, 9), 'aeiou', 'AEIOU') AS h, regexp_replace(left(text, 40), '[a-e]+', '_') AS i, levenshtein(lang, source) AS j, md5(text) AS k, concat_ws('-', lang, source) AS l FROM documents",
+           "SELECT doc_id, lower(source) AS a, length(text) AS b, substring(text, 3, 5) AS c, left(text, 4) AS d, right(text, 3) AS e, reverse(left(text, 6)) AS f, instr(text, 'the') AS g, translate(left(text, 9), 'aeiou', 'AEIOU') AS h, regexp_replace(left(text, 40), '[a-e]+', '_', 'g') AS i, levenshtein(lang, source) AS j, md5(text) AS k, concat_ws('-', lang, source) AS l FROM documents")
 _sql_query("fn_math", "SELECT doc_id, round(ln(n_chars + 1), 6) AS a, round(exp(-n_chars / 1000.0D), 6) AS b, round(ln(exp(1.5D) + exp(0.5D)), 6) AS c, greatest(n_chars, 100) AS d, least(n_chars, 100) AS e, round(pow(n_chars, 0.5D), 6) AS f, n_chars & 255 AS g, shiftleft(1, CAST(doc_id % 8 AS INT)) AS h FROM documents",
            "SELECT doc_id, round(ln(n_chars + 1), 6) AS a, round(exp(-n_chars / 1000.0), 6) AS b, round(ln(exp(1.5) + exp(0.5)), 6) AS c, greatest(n_chars, 100) AS d, least(n_chars, 100) AS e, round(pow(n_chars, 0.5), 6) AS f, n_chars & 255 AS g, 1 << CAST(doc_id % 8 AS INT) AS h FROM documents")
 _sql_query("fn_date", "SELECT o_orderkey, year(o_orderdate) AS y, month(o_orderdate) AS m, dayofmonth(o_orderdate) AS d, CAST(date_trunc('month', o_orderdate) AS date) AS t, datediff(DATE'2000-01-01', CAST(o_orderdate AS date)) AS n, CAST(date_add(CAST(o_orderdate AS date), 10) AS date) AS p FROM orders",
