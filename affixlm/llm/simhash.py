@@ -2,7 +2,7 @@
 
 Terms are the runs of five words of a text (with fewer words, the whole sequence), each weighted by how often it occurs. Every
 occurrence votes for or against each bit with the bits of two 64-bit hashes; a bit is set if more than half of the votes are for it.
-Two counters share one long (bits i and i + 32), so 64 sums hold all votes; a text has fewer than 2^31 words, so they can't overflow.
+Several counters share one long; a text has fewer than 2^31 words, so they can't overflow.
 
 Search: fingerprints within a Hamming radius r agree in at least m - r of m equal blocks, so for each choice of m - r blocks a table keyed by
 those blocks alone finds every pair (C(m, r) tables). Equal fingerprints are collapsed before the tables are joined.
@@ -21,26 +21,35 @@ from pyspark.sql import functions as F
 SIZE, BITS = 5, 128
 #: Documents a range bucket should hold, and the most buckets (bounds that one literal array holds).
 BUCKET_ROWS, MOST_BUCKETS = 1000, 1 << 16
-_PAIR = (1 << 32) + 1
+#: Terms that eight 8-bit counters in a signed long can count.
+BLOCK = 127
 
 
-def terms(text: Column, size: int = SIZE) -> Column:
-    """Hash of each term occurrence."""
-    words = F.array_remove(F.split(text, r"[\x20\x09-\x0D]+"), "")
-    h = F.transform(words, lambda w: F.xxhash64(w))
+def word_hashes(text: Column) -> Column:
+    return F.transform(F.array_remove(F.split(text, r"[\x20\x09-\x0D]+"), ""), lambda w: F.xxhash64(w))
+
+
+def terms(h: Column, size: int = SIZE) -> Column:
+    """Hash of each term occurrence; h must be a column, not an expression, as each term refers to it."""
     runs = F.transform(F.sequence(F.lit(1), F.size(h) - (size - 1)), lambda i: F.xxhash64(F.slice(h, i, size)))
     return F.when(F.size(h) >= size, runs).when(F.size(h) > 0, F.array(F.xxhash64(h, F.lit(size)))).otherwise(F.array().cast("array<bigint>"))
 
 
 def votes(df: DataFrame, keys: list[str], text: str, size: int = SIZE) -> DataFrame:
-    """df grouped by keys with the halves f1, f2 of the fingerprint. Partial sums meet before any exchange."""
-    each = df.select(*keys, F.explode_outer(terms(F.col(text), size)).alias("__h")).withColumn("__g", F.when(F.col("__h").isNotNull(), F.xxhash64("__h", F.lit(1))))
-    sums = [F.sum(F.shiftright(c, i).bitwiseAND(F.lit(_PAIR))).alias(f"{c}{i}") for c in ("__h", "__g") for i in range(32)]
-    got = each.groupBy(*keys).agg(F.count("__h").alias("__n"), *sums)
+    """df grouped by keys with the halves f1, f2 of the fingerprint. Partial sums meet before any exchange.
+
+    Votes are first counted in blocks of 127 terms, eight 8-bit counters in a long, then in 32-bit counters, two in a long."""
+    hashed = df.select(*keys, word_hashes(F.col(text)).alias("__w"))
+    each = hashed.select(*keys, F.posexplode_outer(terms(F.col("__w"), size)).alias("__at", "__h")).withColumns({"__g": F.when(F.col("__h").isNotNull(), F.xxhash64("__h", F.lit(1))), "__b": F.floor(F.col("__at") / BLOCK).cast("int")})
+    ones = F.lit(0x0101010101010101)
+    blocks = each.groupBy(*keys, "__b").agg(F.count("__h").alias("__n"), *[F.sum(F.shiftright(c, i).bitwiseAND(ones)).alias(f"{c}{i}") for c in ("__h", "__g") for i in range(8)])
+    pair = F.lit(0x000000FF000000FF)
+    wide = [F.sum(F.shiftrightunsigned(f"{c}{i}", 8 * k).bitwiseAND(pair)).alias(f"{c}{i + 8 * k}") for c in ("__h", "__g") for i in range(8) for k in range(4)]
+    got = blocks.groupBy(*keys).agg(F.sum("__n").alias("__n"), *wide)
 
     def half(c: str) -> Column:
         low = [F.when(F.col(f"{c}{i}").bitwiseAND(F.lit(0xFFFFFFFF)) * 2 > F.col("__n"), F.lit(1 << i)).otherwise(0) for i in range(32)]
-        high = [F.when(F.shiftright(f"{c}{i}", 32) * 2 > F.col("__n"), F.lit(int(np.int64(np.uint64(1 << (i + 32)).view(np.int64))))).otherwise(0) for i in range(32)]
+        high = [F.when(F.shiftrightunsigned(f"{c}{i}", 32) * 2 > F.col("__n"), F.lit(int(np.int64(np.uint64(1 << (i + 32)).view(np.int64))))).otherwise(0) for i in range(32)]
         out = F.lit(0).cast("long")
         for bit in low + high:
             out = out.bitwiseOR(bit)
