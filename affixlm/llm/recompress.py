@@ -158,13 +158,14 @@ def covered(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     spans: (id, spans) for each id that is no copy and loses words."""
     texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
     rows = cut(summaries(texts))
-    firsts = rows.where("id IS NOT NULL AND n_words > 0").groupBy("n_words", "d1", "d2").agg(F.min("id").alias("rep"))
+    #: Group results are written before they meet their own rows again: a join right above an aggregate can't be split where a key is hot.
+    firsts = cut(rows.where("id IS NOT NULL AND n_words > 0").groupBy("n_words", "d1", "d2").agg(F.min("id").alias("rep")))
     summary = rows.drop("anchors").join(firsts, ["n_words", "d1", "d2"], "left").select("id", "n_words", "whole", F.coalesce(F.col("id") > F.col("rep"), F.lit(False)).alias("copy"))
     own = rows.where("id IS NOT NULL AND size(anchors) > 0").join(firsts.select("rep").distinct().withColumnRenamed("rep", "id"), "id", "left_semi").select("id", F.explode("anchors").alias("key"))
-    shared = own.groupBy("key").agg(F.min("id").alias("lo"), F.max("id").alias("hi")).where("lo < hi").select("key")
+    shared = cut(own.groupBy("key").agg(F.min("id").alias("lo"), F.max("id").alias("hi")).where("lo < hi").select("key"))
     marked = cut(own.join(shared, "key").groupBy("id").agg(F.collect_set("key").alias("shared")))
     windows = cut(candidate_windows(texts.join(small(marked, "16 + 8 * size(shared)"), "id").select("id", "text", "shared")))
-    least = windows.groupBy("name").agg(F.min("id").alias("lo"), F.max("id").alias("hi")).where("lo < hi").select("name", "lo")
+    least = cut(windows.groupBy("name").agg(F.min("id").alias("lo"), F.max("id").alias("hi")).where("lo < hi").select("name", "lo"))
     hits = windows.join(least, "name").where("id > lo").groupBy("id").agg(F.collect_set("pos").alias("pos"))
     return summary, cut(_spans(hits))
 
