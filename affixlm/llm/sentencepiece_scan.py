@@ -50,6 +50,11 @@ class Pieces:
         self.longest = max(map(len, self.score))
         self.unknown = min(self.score.values()) - UNKNOWN
         self.known: dict[str, tuple[int, ...]] = {}
+        #: Bytes of each id, and units of text: no piece joins a line or tab break with anything else, so they stand alone.
+        low = {i: bytes([b]) for b, i in enumerate(self.bytes)}
+        self.raw = [low.get(i) or m.id_to_piece(i).replace(SPACE, " ").encode() for i in range(m.get_piece_size())]
+        alone = "".join(c for c in "\n\t\r" if not any(c in p and len(p) > 1 for p in self.score))
+        self.units = re.compile(f"{SPACE}*[^{SPACE}{alone}]+|{SPACE}+|[{alone}]" if alone else _STRETCH.pattern).findall
 
     def arcs(self, text: str, begin: int, limit: int):
         """(end, score) of the pieces of text that start at begin, longest first; an unknown character is one arc."""
@@ -125,7 +130,7 @@ class Pieces:
                 out[a, a - n] = 0
             return out
         left = np.array([self.solve(text[:head], a, head, head)[0][head] for a in range(min(width, head + 1))], float)
-        middle = sum(self.worth(s) for s in _STRETCH.findall(text[head:tail]))
+        middle = sum(self.worth(s) for s in self.units(text[head:tail]))
         best, _ = self.solve(text[tail:], 0, n - tail, len(text) - tail)
         right = np.array([best[n - tail + b] for b in range(min(width, len(text) - n + 1))], float)
         out[: len(left), : len(right)] = left[:, None] + middle + right[None, :]
@@ -145,7 +150,7 @@ class Pieces:
             return self.trace(text, entry, n + leave, back)
         _, back = self.solve(text[:head], entry, head, head)
         ids = self.trace(text[:head], entry, head, back)
-        for s in _STRETCH.findall(text[head:tail]):
+        for s in self.units(text[head:tail]):
             ids.extend(self.stretch(s))
         _, back = self.solve(text[tail:], 0, n - tail, len(text) - tail)
         return ids + self.trace(text[tail:], 0, n - tail + leave, back)
@@ -201,8 +206,9 @@ def _encode_all(table: Pieces, text: str, method: str) -> list[int]:
     if method == "merges":
         return table.merges(text)
     ids: list[int] = []
-    for s in _STRETCH.findall(text):
-        ids.extend(table.known.get(s) or table.stretch(s))
+    known, add = table.known.get, ids.extend
+    for s in table.units(text):
+        add(known(s) or table.stretch(s))
     return ids
 
 
@@ -262,11 +268,7 @@ def batch_type(kind: T.DataType) -> pa.DataType:
 
 
 def decode_ids(table: Pieces, ids: list[int]) -> str:
-    out = bytearray()
-    low = {b: c for c, b in enumerate(table.bytes)}
-    for i in ids:
-        out += bytes([low[i]]) if i in low else table.model.id_to_piece(i).replace(SPACE, " ").encode()
-    return out.decode()[1:]
+    return b"".join(map(table.raw.__getitem__, ids)).decode()[1:]
 
 
 def decoder(model: str = MODEL):
