@@ -6,17 +6,16 @@
   signature is the least rank among the set's places after a turn by k. So all coordinates come from two permutations, and the
   ranks that a shingle meets are neighbours in memory.
 * Documents with equal sets form a class; its least doc_id stands for it. Only representatives are banded.
-* A bucket of a band never emits all its pairs. In each of two rounds one member of each bucket, drawn by hash, is compared with the
-  members of other components; links are confirmed and components contracted. The last step compares every member that still is
-  outside its bucket's main component with all members of other components. Pairs whose ends are already connected need no comparison.
+* Members of a bucket are dealt into blocks of bounded size. A block holds sketches against each other and returns a spanning forest of the likely links, never its pairs.
+  The components of these forests are clusters of likely copies.
+* Clusters are dealt into blocks of bounded bytes with their full shingle sets. There each likely pair that is not yet connected is confirmed or refused on the sets; what
+  leaves a block is again a forest. The components of the confirmed links are the result.
 * With 48 bands of 8, a pair at similarity 0.85 is missed with probability 2.3e-7, a pair at 0.9 with 6e-12.
 
 Defined cases: null doc_id - never linked, component null, kept; repeated rows - each row gets its own result, equal rows the same."""
 
 from __future__ import annotations
 
-from functools import reduce
-
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -26,9 +25,11 @@ from . import words as W
 from .common import cut, small
 from .graph import components
 
-BANDS, ROWS, SKETCH, RING, SEED = 48, 8, 128, 20, 11
-#: A pair goes to confirmation if so many of the 128 sketch bytes agree: 8 standard deviations below the mean at similarity 0.85.
-SKETCH_LEAST = 70
+BANDS, ROWS, RING, SEED = 48, 8, 20, 11
+#: A sketch keeps two bits of each of the 384 coordinates, 32 coordinates in a long. A pair is likely if at least so many agree: five
+#: standard deviations below the mean at similarity 0.85, which misses 3e-7 of such pairs.
+SKETCH_LONGS, SKETCH_LEAST = BANDS * ROWS // 32, 309
+BLOCK_ROWS, BLOCK_BYTES = 2048, 16 << 20
 
 
 def shingle_sets(column: pa.Array, size: int):
@@ -58,6 +59,10 @@ class Circulant:
         place = (W.mix(shingles ^ np.uint64(0x5851F42D4C957F2D)) >> np.uint64(64 - RING)).astype(np.int64)
         return np.min([self.turns[place[i : i + 1024]].min(axis=0) for i in range(0, len(place), 1024)], axis=0)
 
+    def sketch(self, signature: np.ndarray) -> np.ndarray:
+        two = (signature.astype(np.uint64) & np.uint64(3)).reshape(-1, 32)
+        return (two << np.arange(0, 64, 2, dtype=np.uint64)).sum(axis=1, dtype=np.uint64)
+
     def keys(self, signature: np.ndarray) -> np.ndarray:
         sums = (signature.astype(np.uint64).reshape(self.bands, self.rows) * self.factors).sum(axis=1)
         return W.mix(sums + np.arange(1, self.bands + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15))
@@ -76,94 +81,108 @@ def sketches(docs: DataFrame, id_col: str, text_col: str, size: int, bands: int,
                 d2.append(W.mix(s + np.uint64(0x632BE59BD9B4E019)).sum(dtype=np.uint64))
                 signature = ring.signature(s) if len(s) else None
                 keys.append(W.signed(ring.keys(signature)) if len(s) else np.zeros(0, np.int64))
-                sketch.append(signature[:SKETCH].astype(np.uint8).tobytes() if len(s) else None)
-            yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(n, pa.int64()), pa.array(W.signed(np.array(d1, np.uint64))), pa.array(W.signed(np.array(d2, np.uint64))), W.lists(keys, pa.int64()), pa.array(sketch, pa.binary())], ["id", "n_shingles", "d1", "d2", "keys", "sketch"])
+                sketch.append(W.signed(ring.sketch(signature)) if len(s) else np.zeros(0, np.int64))
+            yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(n, pa.int64()), pa.array(W.signed(np.array(d1, np.uint64))), pa.array(W.signed(np.array(d2, np.uint64))), W.lists(keys, pa.int64()), W.lists(sketch, pa.int64())], ["id", "n_shingles", "d1", "d2", "keys", "sketch"])
 
     narrow = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    return narrow.mapInArrow(run, "id long, n_shingles long, d1 long, d2 long, keys array<long>, sketch binary")
-
+    return narrow.mapInArrow(run, "id long, n_shingles long, d1 long, d2 long, keys array<long>, sketch array<long>")
 
-def full_sets(docs: DataFrame, size: int) -> DataFrame:
-    def run(batches):
-        for batch in batches:
-            sets = [W.signed(s) for s in shingle_sets(batch.column(1), size)]
-            yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), W.lists(sets, pa.int64())], ["rep", "shingles"])
 
-    return docs.mapInArrow(run, "rep long, shingles array<long>")
-
-
-def alike(pairs: DataFrame, sketch: DataFrame, least: int) -> DataFrame:
-    """The pairs whose sketches agree in at least `least` bytes."""
+def with_sets(rows: DataFrame, size: int) -> DataFrame:
+    """rows: (g, rep, sketch, text) with the shingle set in place of the text."""
 
     def run(batches):
         for batch in batches:
-            if batch.num_rows:
-                x, y = (np.frombuffer(b"".join(batch.column(i).to_pylist()), np.uint8).reshape(batch.num_rows, -1) for i in (2, 3))
-                yield batch.select([0, 1]).filter(pa.array((x == y).sum(axis=1) >= least))
+            sets = [W.signed(s) for s in shingle_sets(batch.column(3), size)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), batch.column(2), W.lists(sets, pa.int64())], ["g", "rep", "sketch", "shingles"])
 
-    x = sketch.select(F.col("rep").alias("a"), F.col("sketch").alias("x"))
-    y = sketch.select(F.col("rep").alias("b"), F.col("sketch").alias("y"))
-    return pairs.join(x, "a").join(y, "b").select("a", "b", "x", "y").mapInArrow(run, "a long, b long")
+    return rows.mapInArrow(run, "g long, rep long, sketch array<long>, shingles array<long>")
 
 
-def confirm(pairs: DataFrame, sets: DataFrame, over: int, under: int) -> DataFrame:
-    """The pairs with over * intersection >= under * union on the full sets."""
-    one = sets.select(F.col("rep").alias("a"), F.col("shingles").alias("x"))
-    two = sets.select(F.col("rep").alias("b"), F.col("shingles").alias("y"))
-    both = F.size(F.array_intersect("x", "y"))
-    met = small(pairs, 16).join(one, "a").join(two, "b").withColumn("both", both)
-    return met.where(over * F.col("both") >= under * (F.size("x") + F.size("y") - F.col("both"))).select("a", "b")
+def _groups(batches):
+    """Runs of rows with equal (g, i, j) of sorted batches, each as one table."""
+    held: list[pa.RecordBatch] = []
+    last = None
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        keys = np.stack([batch.column(k).to_numpy() for k in range(3)], axis=1)
+        cuts = [0, *(np.flatnonzero((keys[1:] != keys[:-1]).any(axis=1)) + 1), batch.num_rows]
+        for a, b in zip(cuts[:-1], cuts[1:], strict=True):
+            key = tuple(keys[a])
+            if key != last and held:
+                yield held
+                held = []
+            held.append(batch.slice(a, b - a))
+            last = key
+    if held:
+        yield held
 
 
-def _labelled(members: DataFrame, labels: DataFrame | None) -> DataFrame:
-    if labels is None:
-        return members.withColumn("comp", F.col("rep"))
-    return members.join(labels.withColumnRenamed("node", "rep"), "rep", "left").select("key", "rep", F.coalesce("component", "rep").alias("comp"))
+def _flat(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    offs = column.offsets.to_numpy()
+    return offs - offs[0], column.values.to_numpy(zero_copy_only=False)[offs[0] : offs[-1]].view(np.uint64)
 
 
-def _centres(members: DataFrame, turn: int) -> DataFrame:
-    """Of each bucket with several components, the member that comes first in this round's hash order."""
-    first = F.min(F.struct(F.xxhash64("rep", F.lit(turn)), "rep", "comp"))
-    spread = members.groupBy("key").agg(first.alias("c"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi")
-    return spread.select("key", F.col("c.rep").alias("centre"), F.col("c.comp").alias("main"))
+def forest(rows: DataFrame, over: int, under: int, least: int, confirm: bool) -> DataFrame:
+    """rows: (g, i, j, rep, sketch, [shingles]), sorted by the first three. (a, b): a spanning forest of the links within each group; pairs that are already
+    connected are not looked at, and pairs never leave. With confirm, links are decided on the full sets; else by the sketches alone."""
 
-
-def _pairs(df: DataFrame, a: str, b: str) -> DataFrame:
-    return df.where(F.col(a) != F.col(b)).select(F.least(a, b).alias("a"), F.greatest(a, b).alias("b")).distinct()
+    def run(batches):
+        for parts in _groups(batches):
+            rep = np.concatenate([p.column(3).to_numpy() for p in parts])
+            if len(rep) < 2:
+                continue
+            sketch = np.concatenate([_flat(p.column(4))[1] for p in parts]).reshape(len(rep), -1)
+            sets = [x[1][x[0][k] : x[0][k + 1]] for p in parts for x in (_flat(p.column(5)),) for k in range(p.num_rows)] if confirm else None
+            root, out = np.arange(len(rep)), []
+            for k in range(len(rep) - 1):
+                odd = sketch[k] ^ sketch[k + 1 :]
+                differ = np.bitwise_count((odd | odd >> np.uint64(1)) & np.uint64(0x5555555555555555)).sum(axis=1)
+                for m in np.flatnonzero((differ <= 32 * SKETCH_LONGS - least) & (root[k + 1 :] != root[k])) + k + 1:
+                    if root[m] == root[k]:
+                        continue
+                    if confirm:
+                        x, y = sets[k], sets[m]
+                        if over * min(len(x), len(y)) < under * max(len(x), len(y)):
+                            continue
+                        both = len(np.intersect1d(x, y, assume_unique=True))
+                        if over * both < under * (len(x) + len(y) - both):
+                            continue
+                    out.append((rep[k], rep[m]))
+                    root[root == root[m]] = root[k]
+            if out:
+                yield pa.RecordBatch.from_arrays([pa.array([o[0] for o in out], pa.int64()), pa.array([o[1] for o in out], pa.int64())], ["a", "b"])
+
+    return rows.mapInArrow(run, "a long, b long")
+
+
+def in_blocks(rows: DataFrame, sizes: DataFrame) -> DataFrame:
+    """rows (g, rep, ...) dealt out so that each two members of a group meet in one bounded block (g, i, j); sizes: (g, blocks)."""
+    other = [c for c in rows.columns if c != "g"]
+    spots = F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda k: F.struct(F.least(k, F.col("own")).alias("i"), F.greatest(k, F.col("own")).alias("j")))
+    placed = rows.join(sizes, "g").withColumn("own", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
+    return placed.select("g", F.inline(spots), *other).repartition("g", "i", "j").sortWithinPartitions("g", "i", "j")
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 5, over: int = 100, under: int = 85,
-                    bands: int = BANDS, rows: int = ROWS, seed: int = SEED, rounds: int = 2) -> DataFrame:
+                    bands: int = BANDS, rows: int = ROWS, seed: int = SEED) -> DataFrame:
     """(id_col, n_shingles, component_id, kept), one row for each row of docs; links at over * |x & y| >= under * |x | y|."""
     rowset = cut(sketches(docs, id_col, text_col, size, bands, rows, seed))
     real = rowset.where("n_shingles > 0 AND id IS NOT NULL")
     classes = cut(real.groupBy("n_shingles", "d1", "d2").agg(F.min("id").alias("rep"), F.min_by(F.struct("keys", "sketch"), "id").alias("s")).select("n_shingles", "d1", "d2", "rep", "s.keys", "s.sketch"))
-    dealt = classes.select(F.explode("keys").alias("key"), "rep")
-    full = dealt.groupBy("key").agg(F.count("*").alias("n"), F.min("rep").alias("lo"), F.bit_xor(F.xxhash64("rep")).alias("x"), F.sum(F.xxhash64("rep", F.lit(1)).cast("decimal(20,0)")).alias("s")).where("n > 1")
+    dealt = classes.select(F.explode("keys").alias("g"), "rep")
+    full = dealt.groupBy("g").agg(F.count("*").alias("n"), F.min("rep").alias("lo"), F.bit_xor(F.xxhash64("rep")).alias("x"), F.sum(F.xxhash64("rep", F.lit(1)).cast("decimal(20,0)")).alias("s")).where("n > 1")
     #: Buckets with the same members say the same; one of them is kept.
-    buckets = full.groupBy("n", "lo", "x", "s").agg(F.min("key").alias("key")).select("key")
-    members = cut(dealt.join(buckets, "key"))
-    need = cut(members.select("rep").distinct())
-    texts = docs.select(F.col(id_col).cast("long").alias("rep"), F.col(text_col).alias("text")).join(small(need, 8), "rep")
-    sets = cut(full_sets(texts, size))
-    sketch = cut(classes.join(small(need, 8), "rep", "left_semi").select("rep", "sketch"))
-
-    tested, links, labels = [], [], None
-    for turn in range(rounds + 1):
-        now = _labelled(members, labels)
-        centres = _centres(now, turn)
-        if turn < rounds:
-            pairs = _pairs(now.join(centres, "key").where("comp <> main"), "rep", "centre")
-        else:
-            active = cut(now.join(centres, "key"))
-            away = active.where("comp <> main").select("key", F.col("rep").alias("other"), F.col("comp").alias("away"))
-            pairs = _pairs(active.join(away, "key").where("comp <> away"), "rep", "other")
-        for seen in tested:
-            pairs = pairs.join(seen, ["a", "b"], "left_anti")
-        pairs = cut(pairs)
-        tested.append(pairs)
-        links.append(cut(confirm(cut(alike(pairs, sketch, SKETCH_LEAST)), sets, over, under)))
-        labels = cut(components(reduce(DataFrame.union, links), "a", "b"))
+    buckets = full.groupBy("n", "lo", "x", "s").agg(F.min("g").alias("g")).select("g", F.ceil(F.col("n") / BLOCK_ROWS).cast("int").alias("blocks"))
+    members = cut(dealt.join(buckets, "g"))
+    sketch = classes.join(small(cut(members.select("rep").distinct()), 8), "rep", "left_semi").select("rep", "n_shingles", "sketch")
+    likely = forest(in_blocks(members.select("g", "rep").join(small(cut(sketch.select("rep", "sketch")), 120), "rep").select("g", "rep", "sketch"), buckets), over, under, SKETCH_LEAST, False)
+    clusters = cut(components(likely, "a", "b").join(sketch, F.col("node") == F.col("rep")).select("component", "rep", "n_shingles", "sketch"))
+    sizes = clusters.groupBy(F.col("component").alias("g")).agg(F.ceil(F.sum("n_shingles") * 8 / BLOCK_BYTES).cast("int").alias("blocks"))
+    texts = docs.select(F.col(id_col).cast("long").alias("rep"), F.col(text_col).alias("text")).join(small(clusters, 140), "rep").select(F.col("component").alias("g"), "rep", "sketch", "text")
+    links = forest(in_blocks(with_sets(texts, size), sizes), over, under, SKETCH_LEAST, True)
+    labels = cut(components(links, "a", "b"))
 
     named = classes.join(labels.withColumnRenamed("node", "rep"), "rep", "left").select("n_shingles", "d1", "d2", F.coalesce("component", "rep").alias("component_id"))
     out = rowset.select("id", "n_shingles", "d1", "d2").join(named, ["n_shingles", "d1", "d2"], "left")
