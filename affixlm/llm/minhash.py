@@ -10,12 +10,15 @@
   The components of these forests are clusters of likely copies.
 * Clusters are dealt into blocks of bounded bytes with their full shingle sets. There each likely pair that is not yet connected is confirmed or refused on the sets; what
   leaves a block is again a forest. The components of the confirmed links are the result.
-* With 48 bands of 8, a pair at similarity 0.85 is missed with probability 2.3e-7, a pair at 0.9 with 6e-12.
+* Bands, rows and the sketch bound follow from the similarity asked for, so that a pair just at it is missed by the bands with probability MISS_BANDS at most, and by the
+  sketch with MISS_SKETCH at most. At 0.85 these are 48 bands of 8, at 0.8 51 of 6, at 0.6 61 of 3. A similarity too low for WIDTH coordinates, and bands that miss more, are errors.
 
 Defined cases: null doc_id - never linked, component null, kept; repeated rows - each row gets its own result, equal rows the same."""
 
 from __future__ import annotations
 
+import math
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -25,13 +28,33 @@ from . import words as W
 from .common import cut, small
 from .graph import components
 
-BANDS, ROWS, RING, SEED = 48, 8, 20, 11
-#: A sketch keeps two bits of each of the 384 coordinates, 32 coordinates in a long. A pair is likely if at least so many agree: five
-#: standard deviations below the mean at similarity 0.85, which misses 3e-7 of such pairs.
-SKETCH_LONGS, SKETCH_LEAST = BANDS * ROWS // 32, 309
+RING, SEED = 20, 11
+#: Coordinates of a signature. A sketch keeps two bits of each, 32 coordinates in a long; the bands take the first bands * rows of them.
+WIDTH = 384
+MISS_BANDS, MISS_SKETCH = 2.5e-7, 3e-7
 BLOCK_ROWS, BLOCK_BYTES = 2048, 16 << 20
 
 
+def banding(over: int, under: int) -> tuple[int, int]:
+    """(bands, rows) for pairs at under / over: the most rows whose bands fit in WIDTH coordinates, and as many bands as MISS_BANDS asks for."""
+    for rows in range(8, 0, -1):
+        hit = (under / over) ** rows
+        bands = math.ceil(math.log(MISS_BANDS) / math.log1p(-hit)) if hit < 1 else 1
+        if bands * rows <= WIDTH:
+            return bands, rows
+    raise ValueError(f"similarity {under}/{over} is too low for {WIDTH} coordinates")
+
+
+def sketch_least(over: int, under: int) -> int:
+    """The most agreeing coordinates of a sketch that may be asked for: fewer occur with probability MISS_SKETCH at most in a pair at under / over. Coordinates that differ agree in two bits by chance in a quarter of cases."""
+    p, below = (1 + 3 * under / over) / 4, 0.0
+    for k in range(WIDTH):
+        below += math.comb(WIDTH, k) * p**k * (1 - p) ** (WIDTH - k)
+        if below > MISS_SKETCH:
+            return k
+    return WIDTH
+
+
 def shingle_sets(column: pa.Array, size: int):
     """Sorted distinct shingle hashes of each text, in row order."""
     for _, buf, offs in W.slices(column):
@@ -51,7 +74,7 @@ class Circulant:
 
     def __init__(self, bands: int, rows: int, seed: int):
         rank = np.random.Generator(np.random.PCG64(seed)).permutation(1 << RING).astype(np.int32)
-        self.bands, self.rows, self.n = bands, rows, bands * rows
+        self.bands, self.rows, self.n = bands, rows, max(WIDTH, bands * rows)
         self.turns = np.lib.stride_tricks.sliding_window_view(np.concatenate([rank, rank[: self.n]]), self.n)
         self.factors = W.powers(rows + 1, np.uint64(0x2545F4914F6CDD1D))[1:]
 
@@ -60,11 +83,11 @@ class Circulant:
         return np.min([self.turns[place[i : i + 1024]].min(axis=0) for i in range(0, len(place), 1024)], axis=0)
 
     def sketch(self, signature: np.ndarray) -> np.ndarray:
-        two = (signature.astype(np.uint64) & np.uint64(3)).reshape(-1, 32)
+        two = (signature[:WIDTH].astype(np.uint64) & np.uint64(3)).reshape(-1, 32)
         return (two << np.arange(0, 64, 2, dtype=np.uint64)).sum(axis=1, dtype=np.uint64)
 
     def keys(self, signature: np.ndarray) -> np.ndarray:
-        sums = (signature.astype(np.uint64).reshape(self.bands, self.rows) * self.factors).sum(axis=1)
+        sums = (signature[: self.bands * self.rows].astype(np.uint64).reshape(self.bands, self.rows) * self.factors).sum(axis=1)
         return W.mix(sums + np.arange(1, self.bands + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15))
 
 
@@ -139,7 +162,7 @@ def forest(rows: DataFrame, over: int, under: int, least: int, confirm: bool) ->
             for k in range(len(rep) - 1):
                 odd = sketch[k] ^ sketch[k + 1 :]
                 differ = np.bitwise_count((odd | odd >> np.uint64(1)) & np.uint64(0x5555555555555555)).sum(axis=1)
-                for m in np.flatnonzero((differ <= 32 * SKETCH_LONGS - least) & (root[k + 1 :] != root[k])) + k + 1:
+                for m in np.flatnonzero((differ <= 32 * sketch.shape[1] - least) & (root[k + 1 :] != root[k])) + k + 1:
                     if root[m] == root[k]:
                         continue
                     if confirm:
@@ -166,8 +189,15 @@ def in_blocks(rows: DataFrame, sizes: DataFrame) -> DataFrame:
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 5, over: int = 100, under: int = 85,
-                    bands: int = BANDS, rows: int = ROWS, seed: int = SEED) -> DataFrame:
+                    bands: int | None = None, rows: int | None = None, seed: int = SEED) -> DataFrame:
     """(id_col, n_shingles, component_id, kept), one row for each row of docs; links at over * |x & y| >= under * |x | y|."""
+    if not 0 < under <= over:
+        raise ValueError(f"under must be above 0 and at most over, not {under} of {over}")
+    if bands is None and rows is None:
+        bands, rows = banding(over, under)
+    elif bands is None or rows is None or (1 - (under / over) ** rows) ** bands > MISS_BANDS:
+        raise ValueError(f"{bands} bands of {rows} miss too many pairs at {under}/{over}; {banding(over, under)} would do")
+    least = sketch_least(over, under)
     rowset = cut(sketches(docs, id_col, text_col, size, bands, rows, seed))
     real = rowset.where("n_shingles > 0 AND id IS NOT NULL")
     classes = cut(real.groupBy("n_shingles", "d1", "d2").agg(F.min("id").alias("rep"), F.min_by(F.struct("keys", "sketch"), "id").alias("s")).select("n_shingles", "d1", "d2", "rep", "s.keys", "s.sketch"))
@@ -177,11 +207,11 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     buckets = full.groupBy("n", "lo", "x", "s").agg(F.min("g").alias("g")).select("g", F.ceil(F.col("n") / BLOCK_ROWS).cast("int").alias("blocks"))
     members = cut(dealt.join(buckets, "g"))
     sketch = classes.join(small(cut(members.select("rep").distinct()), 8), "rep", "left_semi").select("rep", "n_shingles", "sketch")
-    likely = forest(in_blocks(members.select("g", "rep").join(small(cut(sketch.select("rep", "sketch")), 120), "rep").select("g", "rep", "sketch"), buckets), over, under, SKETCH_LEAST, False)
+    likely = forest(in_blocks(members.select("g", "rep").join(small(cut(sketch.select("rep", "sketch")), 120), "rep").select("g", "rep", "sketch"), buckets), over, under, least, False)
     clusters = cut(components(likely, "a", "b").join(sketch, F.col("node") == F.col("rep")).select("component", "rep", "n_shingles", "sketch"))
     sizes = clusters.groupBy(F.col("component").alias("g")).agg(F.ceil(F.sum("n_shingles") * 8 / BLOCK_BYTES).cast("int").alias("blocks"))
     texts = docs.select(F.col(id_col).cast("long").alias("rep"), F.col(text_col).alias("text")).join(small(clusters, 140), "rep").select(F.col("component").alias("g"), "rep", "sketch", "text")
-    links = forest(in_blocks(with_sets(texts, size), sizes), over, under, SKETCH_LEAST, True)
+    links = forest(in_blocks(with_sets(texts, size), sizes), over, under, least, True)
     labels = cut(components(links, "a", "b"))
 
     named = classes.join(labels.withColumnRenamed("node", "rep"), "rep", "left").select("n_shingles", "d1", "d2", F.coalesce("component", "rep").alias("component_id"))
