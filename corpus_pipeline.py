@@ -17,8 +17,8 @@ def quality_filter(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The first document of each near-duplicate component."""
-    gone = cut(minhash.near_duplicates(docs).where("NOT kept").select(F.col("doc_id").alias("__gone")).distinct())
+    """The first document of each near-duplicate component; texts are linked at a similarity of 0.8 or more of their runs of five words."""
+    gone = cut(minhash.near_duplicates(docs, size=5, over=100, under=80).where("NOT kept").select(F.col("doc_id").alias("__gone")).distinct())
     return docs.join(small(gone, 8), F.col("doc_id") == F.col("__gone"), "left_anti")
 
 
