@@ -1,4 +1,4 @@
-"""Decoders over sentences. The model travels as a broadcast table behind a size check; beyond it, `lattice_join` looks scores up by a shuffle join."""
+"""Decoders over sentences, each decoded as a whole however long it is: hypotheses share their pasts, so memory grows with the words, as the output does. The model travels as a broadcast table behind a size check; beyond it, `lattice_join` looks scores up by a shuffle join."""
 
 from __future__ import annotations
 
@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import lm as L
-from .kernel import MOST_WORDS, UNKNOWN, Lattice, Tagger, Trigrams, decode
+from .kernel import UNKNOWN, Lattice, Tagger, Trigrams, decode
 
 #: Trigram rows that may be broadcast (about 150 bytes each as Python tables).
 BROADCAST_ROWS = 4_000_000
@@ -60,12 +60,6 @@ def _batch(rows: list[tuple]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types, strict=True)], names)
 
 
-def _pieces(words: list[str]):
-    """Very long sentences are decoded in stretches; each starts from pads."""
-    for a in range(0, len(words), MOST_WORDS):
-        yield a, words[a : a + MOST_WORDS]
-
-
 def beam(sents: DataFrame, model: Model, n: int | None = 10, recombine: bool = True) -> DataFrame:
     """sents (lang, h, sent_no, start, words) to one row per token with its split; n=None is the exact search."""
     shared = sents.sparkSession.sparkContext.broadcast(model)
@@ -76,9 +70,8 @@ def beam(sents: DataFrame, model: Model, n: int | None = 10, recombine: bool = T
             rows = []
             for r in batch.to_pylist():
                 lattice, t = m.of(r["lang"])
-                for a, words in _pieces(r["words"]):
-                    score, path = decode(words, lattice, t, t.fraction, n, recombine)[0]
-                    rows += [(r["lang"], r["h"], r["sent_no"], a + i, r["start"] + a + i, w, list(c[0]), c[1], list(c[2]), None, score) for i, (w, c) in enumerate(zip(words, path, strict=True))]
+                score, path = decode(r["words"], lattice, t, t.fraction, n, recombine)[0]
+                rows += [(r["lang"], r["h"], r["sent_no"], i, r["start"] + i, w, list(c[0]), c[1], list(c[2]), None, score) for i, (w, c) in enumerate(zip(r["words"], path, strict=True))]
             yield _batch(rows)
 
     return sents.select("lang", "h", "sent_no", "start", "words").mapInArrow(run, OUT)
@@ -96,9 +89,8 @@ def joint(sents: DataFrame, model: Model, n: int = 10) -> DataFrame:
                 if r["lang"] not in ready:
                     ready[r["lang"]] = m.tagger(r["lang"])
                 lattice, tagger = ready[r["lang"]]
-                for a, words in _pieces(r["words"]):
-                    score, path, tags = tagger.decode(words, lattice, n)
-                    rows += [(r["lang"], r["h"], r["sent_no"], a + i, r["start"] + a + i, w, list(c[0]), c[1], list(c[2]), t, score) for i, (w, c, t) in enumerate(zip(words, path, tags, strict=True))]
+                score, path, tags = tagger.decode(r["words"], lattice, n)
+                rows += [(r["lang"], r["h"], r["sent_no"], i, r["start"] + i, w, list(c[0]), c[1], list(c[2]), t, score) for i, (w, c, t) in enumerate(zip(r["words"], path, tags, strict=True))]
             yield _batch(rows)
 
     return sents.select("lang", "h", "sent_no", "start", "words").mapInArrow(run, OUT)
@@ -146,18 +138,17 @@ def lattice_join(sents: DataFrame, c3: DataFrame, weights: DataFrame, comps: Dat
             out = []
             for r in batch.to_pylist():
                 lattice = Lattice(shared.value.get(r["lang"], {}), set(r["known"] or ()))
-                for _, words in _pieces(r["words"]):
-                    tails, wanted = {("<s>", "<s>")}, set()
-                    for w in words:
-                        after = set()
-                        for c in lattice(w):
-                            for a, b in tails:
-                                for m in c[3]:
-                                    wanted.add((a, b, m))
-                                    a, b = b, m
-                                after.add((a, b))
-                        tails = after
-                    out += [(r["lang"], r["h"], r["sent_no"], *x) for x in wanted]
+                tails, wanted = {("<s>", "<s>")}, set()
+                for w in r["words"]:
+                    after = set()
+                    for c in lattice(w):
+                        for a, b in tails:
+                            for m in c[3]:
+                                wanted.add((a, b, m))
+                                a, b = b, m
+                            after.add((a, b))
+                    tails = after
+                out += [(r["lang"], r["h"], r["sent_no"], *x) for x in wanted]
             yield pa.RecordBatch.from_arrays([pa.array([o[k] for o in out], t) for k, t in enumerate((pa.string(), pa.string(), pa.int32(), pa.string(), pa.string(), pa.string()))], ["lang", "h", "sent_no", "a", "b", "m"])
 
     wanted = ready.mapInArrow(needs, "lang string, h string, sent_no int, a string, b string, m string")
@@ -170,9 +161,8 @@ def lattice_join(sents: DataFrame, c3: DataFrame, weights: DataFrame, comps: Dat
             for r in batch.to_pylist():
                 lattice = Lattice(shared.value.get(r["lang"], {}), set(r["known"] or ()))
                 own = {(x["a"], x["b"], x["m"]): x["lp"] for x in r["scores"]}
-                for a, words in _pieces(r["words"]):
-                    score, path = decode(words, lattice, lambda *k: own[k], math.log(fraction), n)[0]  # noqa: B023
-                    rows += [(r["lang"], r["h"], r["sent_no"], a + i, r["start"] + a + i, w, list(c[0]), c[1], list(c[2]), None, score) for i, (w, c) in enumerate(zip(words, path, strict=True))]
+                score, path = decode(r["words"], lattice, lambda *k: own[k], math.log(fraction), n)[0]  # noqa: B023
+                rows += [(r["lang"], r["h"], r["sent_no"], i, r["start"] + i, w, list(c[0]), c[1], list(c[2]), None, score) for i, (w, c) in enumerate(zip(r["words"], path, strict=True))]
             yield _batch(rows)
 
     return ready.join(scores, ["lang", "h", "sent_no"]).select("lang", "h", "sent_no", "start", "words", "known", "scores").mapInArrow(run, OUT)

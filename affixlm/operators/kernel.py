@@ -6,7 +6,6 @@ import math
 from collections.abc import Callable
 
 PAD, UNKNOWN = "<s>", "<unk>"
-MOST_WORDS = 2_000
 
 
 class Lattice:
