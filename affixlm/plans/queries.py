@@ -327,15 +327,24 @@ def _tokens_out(pred: DataFrame) -> DataFrame:
 
 @query()
 def decode_beam(spark, sf):
-    c = Corpus(spark, sf)
-    return _tokens_out(decode.beam(c.sentences("test"), seed_state(c).model(), 10))
+    """All sentences of all languages."""
+    c = Corpus(spark, sf, None)
+    return _tokens_out(decode.beam(c.placed, seed_state(c).model(), 10))
+
+
+@query()
+def decode_exact_all(spark, sf):
+    """The exact search over all sentences of all languages; `decode_exact` is the part of it that SQL can follow."""
+    c = Corpus(spark, sf, None)
+    return _tokens_out(decode.beam(c.placed, seed_state(c).model(), None))
 
 
 @query()
 def decode_lattice(spark, sf):
-    c = Corpus(spark, sf)
+    """The exact search without a broadcast model over all sentences of all languages."""
+    c = Corpus(spark, sf, None)
     s = seed_state(c)
-    return _tokens_out(decode.lattice_join(c.sentences("dev"), s.c3, s.weights, s.comps))
+    return _tokens_out(decode.lattice_join(c.placed, s.c3, s.weights, s.comps))
 
 
 def _short(sents: DataFrame, most: int) -> DataFrame:
@@ -470,10 +479,11 @@ def wer_stems(spark, sf):
 
 @query()
 def decode_joint(spark, sf):
-    c = Corpus(spark, sf)
+    """All sentences of all languages."""
+    c = Corpus(spark, sf, None)
     s = seed_state(c)
     model = decode.Model(s.c3, s.weights, s.comps, tags=joint.tables(c.gold()))
-    pred = decode.joint(c.sentences("dev"), model, 10)
+    pred = decode.joint(c.placed, model, 10)
     return pred.select("lang", "h", "sent_no", "start", "word", G.render().alias("split"), F.array_join("tags", " ").alias("tags"), F.round("logp", 6).alias("logp"))
 
 
