@@ -468,6 +468,25 @@ def bootstrap_rounds(spark, sf):
     return spark.createDataFrame([(r["round"], r["wer"], r["stems"]) for r in rounds], "round int, wer double, stems long")
 
 
+TEN = {"parts": 10, "threshold": 10}
+
+
+def languages(spark: SparkSession, sf: str) -> list[str]:
+    return sorted(r["lang"] for r in spark.read.parquet(f"{sf}/documents.parquet").select("lang").distinct().collect() if r["lang"])
+
+
+@query()
+def bootstrap_rounds_ten(spark, sf):
+    """Ten raw parts and the published frequency threshold, in each language; `bootstrap_rounds` is the small profile."""
+    out = []
+    for lang in languages(spark, sf):
+        c = Corpus(spark, sf, lang)
+        rounds, _ = bootstrap.run(c.placed, c.gold_all(), bootstrap.Config(**TEN))
+        out += [(lang, r["round"], r["wer"], r["stems"]) for r in rounds]
+        spark.catalog.clearCache()
+    return spark.createDataFrame(out, "lang string, round int, wer double, stems long")
+
+
 @query()
 def wer_stems(spark, sf):
     c = Corpus(spark, sf)
@@ -637,6 +656,47 @@ def harvested_vocab(spark, sf):
     return acquire.harvest(raw, bootstrap.stems_of(_model(c)[1]), gold, affixes.from_seed(gold), 2, 0.5, True)
 
 
+# The same steps on all raw words of all languages, with the published threshold; their splits are the beam's, which SQL can't follow.
+
+
+def _raw_all(spark: SparkSession, sf: str, seed: int = 10_000) -> tuple[DataFrame, DataFrame, DataFrame, DataFrame]:
+    """(new stems, split raw words, gold of the seed, stems of the seed)."""
+    c = Corpus(spark, sf, None, seed)
+    s = seed_state(c)
+    raw = decode.beam(split.portion(c.placed, split.interval("raw", c.seed)), s.model(), 10).select("lang", "word", "prefixes", "stem", "suffixes").cache()
+    return acquire.frequent(raw, s.stems, acquire.THRESHOLD), raw, c.gold(), s.stems
+
+
+@query()
+def new_stem_candidates_raw(spark, sf):
+    return _raw_all(spark, sf)[0]
+
+
+@query()
+def stems_after_likelihood_raw(spark, sf):
+    new, _, gold, _ = _raw_all(spark, sf)
+    table = affixes.from_seed(gold)
+    return acquire.likelihood_filter(new, acquire.likelihood(gold, table, "p"), acquire.likelihood(gold, table, "s"), acquire.pair_likelihood(gold, table), 0.5)
+
+
+@query()
+def stems_context_unseen_raw(spark, sf):
+    new, raw, gold, _ = _raw_all(spark, sf)
+    return acquire.context_unseen(new, raw, gold)
+
+
+@query()
+def stems_context_share_raw(spark, sf):
+    new, raw, gold, _ = _raw_all(spark, sf)
+    return acquire.context_share(new, raw, acquire.caps(gold))
+
+
+@query()
+def harvested_vocab_raw(spark, sf):
+    _, raw, gold, known = _raw_all(spark, sf)
+    return acquire.harvest(raw, known, gold, affixes.from_seed(gold), acquire.THRESHOLD, 0.5, True)
+
+
 @query("SELECT lang, count(DISTINCT m) FILTER (m NOT LIKE '%#' AND m NOT LIKE '+%' AND m <> '<unk>') AS stems, count(*) AS trigrams, sum(n) AS events FROM c3u GROUP BY lang", "c3u", lang=None)
 def seed_model_stats(spark, sf):
     s = seed_state(Corpus(spark, sf, None))

@@ -15,3 +15,15 @@ pytestmark = pytest.mark.skipif(not os.path.isdir(SF), reason="needs the given t
 def test_decoders_meet_every_word(spark, name):
     want = {r.lang: r.n for r in Q.Corpus(spark, SF, None).placed.groupBy("lang").agg(F.sum(F.size("words")).alias("n")).collect()}
     assert len(want) == 4 and {r.lang: r["count"] for r in Q.QUERIES[name](spark, SF).groupBy("lang").count().collect()} == want
+
+
+def test_acquisition_meets_all_raw_words(spark):
+    c = Q.Corpus(spark, SF, None, 1000)
+    new, raw, _, known = Q._raw_all(spark, SF, 1000)
+    sizes = {r.lang: r.n for r in Q.split.assign(c.placed, c.seed, 1).where("role = 'raw'").collect()}
+    assert len(sizes) == 4 and {r.lang: r["count"] for r in raw.groupBy("lang").count().collect()} == sizes
+    counts, stems = {}, {(r.lang, r.stem) for r in known.collect()}
+    for r in raw.select("lang", "stem").collect():
+        counts[r.lang, r.stem] = counts.get((r.lang, r.stem), 0) + 1
+    want = {k: n for k, n in counts.items() if n > 10 and k not in stems}
+    assert want and {(r.lang, r.stem): r.n for r in new.collect()} == want
