@@ -9,7 +9,7 @@ from affixlm.operators import acquire, affixes, bootstrap, decode, evaluate, joi
 from affixlm.operators import lm as L
 from affixlm.operators import text as T
 
-from .queries import EXTRA, SMALL, Corpus, compared_beam, compared_isolated, extra_affixes, most_frequent, seed_state
+from .queries import EXTRA, SMALL, TEN, Corpus, compared_beam, compared_isolated, extra_affixes, most_frequent, seed_state
 from .sqltwins import sql
 
 QUERIES, ORACLES = {}, {}
@@ -31,40 +31,62 @@ def profile(seed: int, **more) -> bootstrap.Config:
     return bootstrap.Config(seed=seed, tau=0.85 if seed >= 110_000 else 0.5, context=seed >= 110_000, **more)
 
 
+def fits(c: Corpus) -> bool:
+    """Whether the seed ends before the development words begin, so that seed and test share no word."""
+    dev = c.placed.select((F.col("total") - split.test_size() - split.dev_size()).alias("dev")).first()
+    return dev is not None and dev["dev"] >= c.seed
+
+
+def grown(c: Corpus, cfg: bootstrap.Config, top_seed: int | None = None) -> tuple[list[dict], bootstrap.State]:
+    """All growth rounds, and the state of the round with the least development error."""
+    rounds, states = bootstrap.run(c.placed, c.gold_all(), cfg, top_seed)
+    return rounds, states[min(rounds, key=lambda r: (r["wer"], r["round"]))["round"]]
+
+
+SYSTEMS = ("baseline", "trigram", "trigram+filter", "trigram+filter+stems")
+
+
 def system_errors(spark: SparkSession, sf_dir: str, lang: str = "en", seeds=SEEDS, grow: dict | None = None) -> list[tuple]:
-    """(lang, seed, system, wer, oov) for each system and seed size; grow: settings of the growth rounds, or None to leave them out."""
-    out = []
+    """(lang, seed, system, wer, oov, stems) for each system and seed size; grow: settings of the growth rounds, or None to leave them out. Where a seed does not fit the table the numbers are null."""
+    out, fitting = [], [k for k in seeds if fits(Corpus(spark, sf_dir, lang, k))]
     for seed in seeds:
+        if seed not in fitting:
+            out += [(lang, seed, system, None, None, None) for system in SYSTEMS[: 3 if grow is None else 4]]
+            continue
         c = Corpus(spark, sf_dir, lang, seed)
         gold, test = c.gold(), c.gold("test")
         oov = evaluate.oov_ratio(test, gold.select("lang", "stem")).first()["oov_tokens"]
+        stems = gold.select("stem").distinct().count()
         one = lambda df: float(evaluate.wer(df).first()["wer"])
-        out.append((lang, seed, "baseline", one(most_frequent(gold, test)), oov))
-        out.append((lang, seed, "trigram", one(compared_beam(c, filtered=False)), oov))
-        out.append((lang, seed, "trigram+filter", one(compared_beam(c)), oov))
+        out.append((lang, seed, "baseline", one(most_frequent(gold, test)), oov, stems))
+        out.append((lang, seed, "trigram", one(compared_beam(c, filtered=False)), oov, stems))
+        out.append((lang, seed, "trigram+filter", one(compared_beam(c)), oov, stems))
         if grow is not None:
-            rounds, states = bootstrap.run(c.placed, c.gold_all(), profile(seed, **grow), max(seeds))
-            best = min(rounds, key=lambda r: (r["wer"], r["round"]))["round"]
-            after = evaluate.oov_ratio(test, states[best].stems).first()["oov_tokens"]
-            out.append((lang, seed, "trigram+filter+stems", one(evaluate.compare(decode.beam(c.sentences("test"), states[best].model(), 10), test)), after))
+            _, best = grown(c, profile(seed, **grow), max(fitting))
+            after = evaluate.oov_ratio(test, best.stems).first()["oov_tokens"]
+            out.append((lang, seed, "trigram+filter+stems", one(evaluate.compare(decode.beam(c.sentences("test"), best.model(), 10), test)), after, best.stems.count()))
         spark.catalog.clearCache()
     return out
 
 
-GRID = "lang string, seed int, system string, wer double, oov double"
+GRID = "lang string, seed int, system string, wer double, oov double, stems long"
 
 
 @query()
 def grid_systems(spark, sf):
-    """Seed sizes against systems, without growth; growth is in `wer_stems` and in bench.py's full grid."""
-    return spark.createDataFrame(system_errors(spark, sf, seeds=(10_000, 40_000)), GRID)
+    """Four seed sizes against four systems, with the stems known and out-of-vocabulary words before and after growth."""
+    return spark.createDataFrame(system_errors(spark, sf, grow=TEN), GRID)
+
+
+def correlations(rows: DataFrame) -> DataFrame:
+    """(system, pearson) of error and out-of-vocabulary words over the seed sizes of each system, and over all cells."""
+    each = rows.groupBy("system").agg(F.round(F.corr("wer", "oov"), 4).alias("pearson"))
+    return each.union(rows.agg(F.lit("all").alias("system"), F.round(F.corr("wer", "oov"), 4).alias("pearson")))
 
 
 @query()
 def error_oov_corr(spark, sf):
-    rows = spark.createDataFrame(system_errors(spark, sf, seeds=(10_000, 40_000)), GRID)
-    ranked = rows.where("system = 'baseline'").union(rows.where("system = 'trigram+filter'"))
-    return ranked.groupBy("system").agg(F.round(F.corr("wer", "oov"), 4).alias("pearson"))
+    return correlations(spark.createDataFrame(system_errors(spark, sf, grow=TEN), GRID))
 
 
 @query(" UNION ALL ".join(f"SELECT * FROM ({sql(f'SELECT lang, {k} AS seed, count(DISTINCT m) AS morphemes FROM c3 GROUP BY lang', 'c3', seed=k)})" for k in (10_000, 20_000, 40_000)))
@@ -97,21 +119,32 @@ def threshold_sweep(spark, sf):
     return out
 
 
+@query()
+def grid_vocabulary_largest(spark, sf):
+    """The largest seed's cell of `grid_vocabulary`."""
+    c = Corpus(spark, sf, "en", SEEDS[-1])
+    return L.vocabulary(L.count(L.stream(c.gold()))).groupBy("lang").agg(F.count("*").alias("morphemes")).select("lang", F.lit(c.seed).alias("seed"), "morphemes")
+
+
 @query()
 def context_filter_effect(spark, sf):
-    c = Corpus(spark, sf)
+    """Rounds with and without the context filter at the largest seed; no rows where it does not fit the table."""
+    c = Corpus(spark, sf, "en", SEEDS[-1])
     out = []
-    for context in (False, True):
-        rounds, _ = bootstrap.run(c.placed, c.gold_all(), bootstrap.Config(context=context, parts=1, threshold=2))
-        out += [(context, r["round"], r["wer"], r["stems"]) for r in rounds]
+    for context in (False, True) if fits(c) else ():
+        cfg = profile(c.seed, **TEN)
+        cfg.context = context
+        out += [(context, r["round"], r["wer"], r["stems"]) for r in grown(c, cfg)[0]]
     return spark.createDataFrame(out, "context boolean, round int, wer double, stems long")
 
 
 @query()
 def joint_effect(spark, sf):
-    """Error of the morpheme model and of the joint model on the test words."""
-    c = Corpus(spark, sf)
-    s = seed_state(c)
+    """Error of the morpheme model and of the joint model on the test words, at the largest seed after growth; no rows where it does not fit the table."""
+    c = Corpus(spark, sf, "en", SEEDS[-1])
+    if not fits(c):
+        return spark.createDataFrame([], "lang string, tokens long, errors long, wer double, system string")
+    _, s = grown(c, profile(c.seed, **TEN))
     model = decode.Model(s.c3, s.weights, s.comps, tags=joint.tables(c.gold()))
     a = evaluate.wer(evaluate.compare(decode.beam(c.sentences("test"), model, 10), c.gold("test"))).withColumn("system", F.lit("morphemes"))
     b = evaluate.wer(evaluate.compare(decode.joint(c.sentences("test"), model, 10), c.gold("test"))).withColumn("system", F.lit("joint"))

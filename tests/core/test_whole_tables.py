@@ -6,6 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from affixlm.plans import queries as Q
+from affixlm.plans import workloads as W
 
 SF = "/root/testdata/sf0.001"
 pytestmark = pytest.mark.skipif(not os.path.isdir(SF), reason="needs the given tables")
@@ -27,3 +28,25 @@ def test_acquisition_meets_all_raw_words(spark):
         counts[r.lang, r.stem] = counts.get((r.lang, r.stem), 0) + 1
     want = {k: n for k, n in counts.items() if n > 10 and k not in stems}
     assert want and {(r.lang, r.stem): r.n for r in new.collect()} == want
+
+
+def test_grid_has_all_cells(spark, monkeypatch):
+    """Growth itself is tested in test_queries; here two rounds stand for it, of which the second has the lesser error."""
+    given = []
+
+    def rounds(placed, gold, cfg, top_seed):
+        given.append((cfg.seed, cfg.parts, cfg.threshold, top_seed))
+        c = Q.Corpus(spark, SF, "en", cfg.seed)
+        return [{"round": 0, "wer": 2.0, "stems": 1}, {"round": 1, "wer": 1.0, "stems": 2}], [None, Q.seed_state(c)]
+
+    monkeypatch.setattr(W.bootstrap, "run", rounds)
+    cells = {(r[1], r[2]): r[3:] for r in W.system_errors(spark, SF, seeds=(1000, 110_000), grow=W.TEN)}
+    assert set(cells) == {(k, s) for k in (1000, 110_000) for s in W.SYSTEMS} and given == [(1000, 10, 10, 1000)]
+    assert all((v == (None, None, None)) == (k[0] == 110_000) for k, v in cells.items())
+    assert cells[1000, "trigram+filter+stems"][0] == cells[1000, "trigram+filter"][0]
+
+
+def test_correlation_meets_more_than_two_points(spark):
+    rows = [("en", k, s, w, o, 1) for s, points in (("a", [(4.0, 3.0), (2.0, 2.0), (3.0, 1.0)]), ("b", [(1.0, 1.0), (None, None)])) for k, (w, o) in enumerate(points)]
+    got = {r.system: r.pearson for r in W.correlations(spark.createDataFrame(rows, W.GRID)).collect()}
+    assert got["a"] == 0.5 and set(got) == {"a", "b", "all"} and abs(got["all"]) < 1
