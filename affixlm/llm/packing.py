@@ -1,6 +1,6 @@
 """Packing by optimal length buckets.
 
-Lengths are rounded up to a grid of at most 128 steps per octave (exact up to 256), so the global histogram has a bounded size. A dynamic program over it chooses the bucket bounds that
+The global histogram has one row for each length that occurs, at most the root of twice the words of the corpus. A dynamic program over it chooses the bucket bounds that
 minimise padding (divide and conquer over its monotone split points). Inside each bucket, batches hold as many padded documents as the token budget allows; batch
 numbers come from a two-level prefix sum (hash shards, then rows within a shard), so no bucket meets in one task and only the last batch of a bucket is short.
 
@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 
 from .common import cut, small
 
-BUCKETS, BUDGET, SHARD_ROWS, OCTAVE_BITS = 16, 65_536, 5_000, 7
+BUCKETS, BUDGET, SHARD_ROWS = 16, 65_536, 5_000
 
 
 def word_length(text_col: str) -> Column:
@@ -22,12 +22,6 @@ def word_length(text_col: str) -> Column:
     return F.coalesce(F.regexp_count(F.col(text_col), F.lit(r"[^\x20\x09-\x0D]+")), F.lit(0)).cast("long") + 1
 
 
-def on_grid(length: Column) -> Column:
-    shift = F.greatest(F.length(F.bin(length)) - (OCTAVE_BITS + 1), F.lit(0))
-    step = F.pow(F.lit(2), shift).cast("long")
-    return (F.floor((length + step - 1) / step) * step).cast("long")
-
-
 def bounds(lengths: np.ndarray, counts: np.ndarray, sums: np.ndarray, buckets: int) -> list[int]:
     """Upper bounds of at most `buckets` buckets with the least sum of count * bound - length. lengths ascend; the last bound is the last length."""
     m = len(lengths)
@@ -62,9 +56,9 @@ def bounds(lengths: np.ndarray, counts: np.ndarray, sums: np.ndarray, buckets: i
 
 
 def choose_bounds(lengths: DataFrame, buckets: int = BUCKETS) -> list[int]:
-    """lengths: (n). The histogram on the grid has at most 128 rows per octave."""
-    got = lengths.groupBy(on_grid(F.col("n")).alias("g")).agg(F.count("*").alias("c"), F.sum("n").alias("s")).orderBy("g").toArrow()
-    return bounds(*(np.array(got[k].to_pylist(), dtype=np.int64) for k in ("g", "c", "s")), buckets)
+    """lengths: (n). Only the histogram reaches the driver."""
+    got = lengths.groupBy(F.col("n").alias("g")).agg(F.count("*").alias("c"), F.sum("n").alias("s")).orderBy("g").toArrow()
+    return bounds(*(got[k].to_numpy().astype(np.int64) for k in ("g", "c", "s")), buckets)
 
 
 def pack(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", length: Column | None = None, buckets: int = BUCKETS, budget: int = BUDGET, carry: list[str] | None = None) -> DataFrame:
