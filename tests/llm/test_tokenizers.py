@@ -35,10 +35,11 @@ def test_scan_equals_the_library(spark):
     #: The library adds in 32-bit floats, which can't tell sums apart that hold a piece of score -1e9; elsewhere both must agree.
     sound = {i for i, t in enumerate(texts) if all(x not in table.bytes and table.score[table.model.id_to_piece(x)] > -1e8 for x in lattice(t))}
     assert len(sound) > 20
-    for chunk in (1, 3, 17, 100, 1 << 16):
-        #: Segmentations of one score may differ, so scores are compared.
+    first = None
+    for chunk in (1 << 16, 1, 17):
+        #: Segmentations of one score may differ from the library's, so scores are compared; where chunks end makes no difference.
         got = {r.doc_id: r.ids for r in sp.encode(docs, chunk=chunk).collect()}
-        assert len(got) == len(texts)
+        assert len(got) == len(texts) and got == (first := first or got)
         for i, t in enumerate(texts):
             want = lattice(t)
             assert sp.decode_ids(table, got[i]) == (t or "")
@@ -62,6 +63,22 @@ def test_matrices_are_associative():
     assert np.array_equal(left[0], right[0]) and left[0, 0] == table.worth(text)
 
 
+def test_units_of_one_hash_are_told_apart():
+    table = sp.Pieces(sp.MODEL)
+    want = [table.ids_of_texts([sp.marked(t)])[0].tolist() for t in ("the thing was", "other words")]
+    table.forget()
+    table.value[:] = 1  # units of one length now have one hash
+    both, at = table.ids_of_texts([sp.marked(t) for t in ("the thing was", "other words")])
+    assert [both[a:b].tolist() for a, b in zip(at[:-1], at[1:], strict=True)] == want
+
+
+def test_digest_of_any_id_and_chunk(spark):
+    texts = ["the thing " * 30, None, "", "漢字 the, was\n\n12 ²., x", "x" * 90, "the thing " * 30]
+    docs = spark.createDataFrame([(None if i == 3 else f"d{i}", t, 1) for i, t in enumerate(texts)], "doc_id string, text string, key int")
+    rows = [sorted((str(r.doc_id), r.n_pieces, r.pieces_sha256, r.exact) for r in sp.digest(docs, chunk=c).collect()) for c in (5, 1 << 16)]
+    assert rows[0] == rows[1] and len(rows[0]) == 6 and all(r[3] for r in rows[0])
+
+
 def test_merge_order_and_round_trip(spark):
     model = sentencepiece.SentencePieceProcessor(model_file=sp.MODEL)
     texts = [t for t in samples(2) if t is None or ("▁" not in t and "\u0000" not in t)]
