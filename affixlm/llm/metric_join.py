@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import cut
+from .common import cut, number
 from .graph import components
 
 LEAST, CELL_ROWS, MOST_PIVOTS, BLOCK = 0.98, 4096, 64, 1024
@@ -98,7 +98,7 @@ def near_duplicates(vectors: DataFrame, id_col: str = "vec_id", vector_col: str
     v = F.col(vector_col).cast("array<float>")
     sound = F.forall(v, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf"))) & F.exists(v, lambda x: x != 0)
     usable = F.col(id_col).isNotNull() & F.col(label_col).isNotNull() & F.col(vector_col).isNotNull() & F.coalesce(sound, F.lit(False))
-    rows = cut(vectors.select(F.col(id_col).cast("long").alias("id"), F.when(usable, F.concat_ws("/", F.col(label_col).cast("string"), F.size(v).cast("string"))).alias("label"), F.when(usable, v).alias("vector")))
+    rows = cut(vectors.select(number(vectors, id_col).alias("id"), F.when(usable, F.concat_ws("/", F.col(label_col).cast("string"), F.size(v).cast("string"))).alias("label"), F.when(usable, v).alias("vector")))
     classes = cut(rows.where("label IS NOT NULL").groupBy("label", "vector").agg(F.min("id").alias("rep"), F.count("*").alias("n")))
     size = classes.groupBy("label").agg(F.count("*").alias("size"))
     drawn = classes.select("label", "vector", F.row_number().over(Window.partitionBy("label").orderBy(F.xxhash64("rep"), "rep")).alias("k")).where(F.col("k") <= MOST_PIVOTS)

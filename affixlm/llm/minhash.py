@@ -5,15 +5,16 @@
 * One permutation scatters a shingle over a ring of 2^20 places, the second ranks the places; coordinate k of the
   signature is the least rank among the set's places after a turn by k. So all coordinates come from two permutations, and the
   ranks that a shingle meets are neighbours in memory.
-* Documents with equal sets form a class; its least doc_id stands for it. Only representatives are banded.
-* Members of a bucket are dealt into blocks of bounded size. A block holds sketches against each other and returns a spanning forest of the likely links, never its pairs.
-  The components of these forests are clusters of likely copies.
-* Clusters are dealt into blocks of bounded bytes with their full shingle sets. There each likely pair that is not yet connected is confirmed or refused on the sets; what
-  leaves a block is again a forest. The components of the confirmed links are the result.
+* Documents with equal sets (128-bit digest) form a class, a node of the graph; its least doc_id stands for it. Only classes are banded.
+* `connect` finds the components of a group's links without ever holding all its pairs. Members are dealt once into blocks of bounded size, a few pivots into all of them, and each block
+  returns a spanning forest; near copies meet in the pivots, so a group of them is one component after one pass, however large. Only members that are still in different components
+  are dealt out once more, so that each two of them meet: the greatest component's members stay in their own blocks, and the others come to them.
+* Buckets are connected by sketches alone, which gives clusters of likely copies; clusters are connected by the full shingle sets, where each link is confirmed or refused.
 * Bands, rows and the sketch bound follow from the similarity asked for, so that a pair just at it is missed by the bands with probability MISS_BANDS at most, and by the
   sketch with MISS_SKETCH at most. At 0.85 these are 48 bands of 8, at 0.8 51 of 6, at 0.6 61 of 3. A similarity too low for WIDTH coordinates, and bands that miss more, are errors.
 
-Defined cases: null doc_id - never linked, component null, kept; repeated rows - each row gets its own result, equal rows the same."""
+Defined cases: null doc_id - never linked, component null, kept; rows that repeat an id - each row is judged by its own text, so rows of one id and different texts may lie in different components;
+equal rows get equal results. Ids are whole numbers, others are an error. Extra columns are ignored by `near_duplicates` and kept by `keep_one`."""
 
 from __future__ import annotations
 
@@ -21,18 +22,19 @@ import math
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from . import words as W
-from .common import cut, small
+from .common import cut, number, small
 from .graph import components
 
 RING, SEED = 20, 11
 #: Coordinates of a signature. A sketch keeps two bits of each, 32 coordinates in a long; the bands take the first bands * rows of them.
 WIDTH = 384
 MISS_BANDS, MISS_SKETCH = 2.5e-7, 3e-7
-BLOCK_ROWS, BLOCK_BYTES = 2048, 16 << 20
+#: Rows of a block of sketches, bytes of a block of sets, and members of a group that meet all others.
+BLOCK_ROWS, BLOCK_BYTES, PIVOTS = 2048, 16 << 20, 4
 
 
 def banding(over: int, under: int) -> tuple[int, int]:
@@ -55,6 +57,10 @@ def sketch_least(over: int, under: int) -> int:
     return WIDTH
 
 
+def text_hash(text_col: str) -> Column:
+    return F.xxhash64(F.coalesce(F.col(text_col), F.lit("")))
+
+
 def shingle_sets(column: pa.Array, size: int):
     """Sorted distinct shingle hashes of each text, in row order."""
     for _, buf, offs in W.slices(column):
@@ -92,39 +98,28 @@ class Circulant:
 
 
 def sketches(docs: DataFrame, id_col: str, text_col: str, size: int, bands: int, rows: int, seed: int) -> DataFrame:
-    """(id, n_shingles, d1, d2, keys, sketch); d1 and d2 digest the set, keys has one bucket for each band."""
+    """(id, h, n_shingles, d1, d2, keys, sketch); h is a hash of the text, d1 and d2 digest the set, keys has one bucket for each band."""
 
     def run(batches):
         ring = Circulant(bands, rows, seed)
         for batch in batches:
             n, d1, d2, keys, sketch = [], [], [], [], []
-            for s in shingle_sets(batch.column(1), size):
+            for s in shingle_sets(batch.column(2), size):
                 n.append(len(s))
                 d1.append(W.mix(s).sum(dtype=np.uint64))
                 d2.append(W.mix(s + np.uint64(0x632BE59BD9B4E019)).sum(dtype=np.uint64))
                 signature = ring.signature(s) if len(s) else None
                 keys.append(W.signed(ring.keys(signature)) if len(s) else np.zeros(0, np.int64))
                 sketch.append(W.signed(ring.sketch(signature)) if len(s) else np.zeros(0, np.int64))
-            yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(n, pa.int64()), pa.array(W.signed(np.array(d1, np.uint64))), pa.array(W.signed(np.array(d2, np.uint64))), W.lists(keys, pa.int64()), W.lists(sketch, pa.int64())], ["id", "n_shingles", "d1", "d2", "keys", "sketch"])
-
-    narrow = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    return narrow.mapInArrow(run, "id long, n_shingles long, d1 long, d2 long, keys array<long>, sketch array<long>")
-
-
-def with_sets(rows: DataFrame, size: int) -> DataFrame:
-    """rows: (g, rep, sketch, text) with the shingle set in place of the text."""
-
-    def run(batches):
-        for batch in batches:
-            sets = [W.signed(s) for s in shingle_sets(batch.column(3), size)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), batch.column(2), W.lists(sets, pa.int64())], ["g", "rep", "sketch", "shingles"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(n, pa.int64()), pa.array(W.signed(np.array(d1, np.uint64))), pa.array(W.signed(np.array(d2, np.uint64))), W.lists(keys, pa.int64()), W.lists(sketch, pa.int64())], ["id", "h", "n_shingles", "d1", "d2", "keys", "sketch"])
 
-    return rows.mapInArrow(run, "g long, rep long, sketch array<long>, shingles array<long>")
+    narrow = docs.select(number(docs, id_col).alias("id"), text_hash(text_col).alias("h"), F.col(text_col).alias("text"))
+    return narrow.mapInArrow(run, "id long, h long, n_shingles long, d1 long, d2 long, keys array<long>, sketch array<long>")
 
 
-def _groups(batches):
-    """Runs of rows with equal (g, i, j) of sorted batches, each as one table."""
-    held: list[pa.RecordBatch] = []
+def _groups(batches, size: int):
+    """Runs of rows with equal (g, i, j) of sorted batches: (rep, root, light, sketches, sets or None). What is held of a batch is copied, so that a group doesn't keep whole batches."""
+    held: list[tuple] = []
     last = None
     for batch in batches:
         if not batch.num_rows:
@@ -134,12 +129,19 @@ def _groups(batches):
         for a, b in zip(cuts[:-1], cuts[1:], strict=True):
             key = tuple(keys[a])
             if key != last and held:
-                yield held
+                yield _joined(held)
                 held = []
-            held.append(batch.slice(a, b - a))
+            part = batch.slice(a, b - a)
+            sets = [np.array(x) for x in shingle_sets(part.column(7), size)] if part.num_columns > 7 else None
+            held.append((*(part.column(k).to_numpy(zero_copy_only=False).copy() for k in (3, 4, 5)), _flat(part.column(6))[1].copy(), sets))
             last = key
     if held:
-        yield held
+        yield _joined(held)
+
+
+def _joined(held: list[tuple]) -> tuple:
+    rep = np.concatenate([h[0] for h in held])
+    return rep, np.concatenate([h[1] for h in held]), np.concatenate([h[2] for h in held]), np.concatenate([h[3] for h in held]).reshape(len(rep), -1), [s for h in held for s in h[4]] if held[0][4] is not None else None
 
 
 def _flat(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -147,25 +149,25 @@ def _flat(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return offs - offs[0], column.values.to_numpy(zero_copy_only=False)[offs[0] : offs[-1]].view(np.uint64)
 
 
-def forest(rows: DataFrame, over: int, under: int, least: int, confirm: bool) -> DataFrame:
-    """rows: (g, i, j, rep, sketch, [shingles]), sorted by the first three. (a, b): a spanning forest of the links within each group; pairs that are already
-    connected are not looked at, and pairs never leave. With confirm, links are decided on the full sets; else by the sketches alone."""
+def forest(rows: DataFrame, over: int, under: int, least: int, size: int) -> DataFrame:
+    """rows: (g, i, j, rep, root, light, sketch, [text]), sorted by the first three. (a, b): links that join members of a group with different roots, at most one less than members;
+    pairs never leave, and pairs that are already connected or both not light are not looked at. With texts, links are decided on the full sets; else by the sketches alone."""
 
     def run(batches):
-        for parts in _groups(batches):
-            rep = np.concatenate([p.column(3).to_numpy() for p in parts])
+        for rep, known, light, sketch, sets in _groups(batches, size):
             if len(rep) < 2:
                 continue
-            sketch = np.concatenate([_flat(p.column(4))[1] for p in parts]).reshape(len(rep), -1)
-            sets = [x[1][x[0][k] : x[0][k + 1]] for p in parts for x in (_flat(p.column(5)),) for k in range(p.num_rows)] if confirm else None
-            root, out = np.arange(len(rep)), []
+            root, out = np.unique(known, return_inverse=True)[1], []
             for k in range(len(rep) - 1):
-                odd = sketch[k] ^ sketch[k + 1 :]
+                rest = np.flatnonzero((root[k + 1 :] != root[k]) & (light[k + 1 :] | light[k])) + k + 1
+                if not len(rest):
+                    continue
+                odd = sketch[k] ^ sketch[rest]
                 differ = np.bitwise_count((odd | odd >> np.uint64(1)) & np.uint64(0x5555555555555555)).sum(axis=1)
-                for m in np.flatnonzero((differ <= 32 * sketch.shape[1] - least) & (root[k + 1 :] != root[k])) + k + 1:
+                for m in rest[differ <= 32 * sketch.shape[1] - least]:
                     if root[m] == root[k]:
                         continue
-                    if confirm:
+                    if sets is not None:
                         x, y = sets[k], sets[m]
                         if over * min(len(x), len(y)) < under * max(len(x), len(y)):
                             continue
@@ -180,17 +182,43 @@ def forest(rows: DataFrame, over: int, under: int, least: int, confirm: bool) ->
     return rows.mapInArrow(run, "a long, b long")
 
 
-def in_blocks(rows: DataFrame, sizes: DataFrame) -> DataFrame:
-    """rows (g, rep, ...) dealt out so that each two members of a group meet in one bounded block (g, i, j); sizes: (g, blocks)."""
-    other = [c for c in rows.columns if c != "g"]
-    spots = F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda k: F.struct(F.least(k, F.col("own")).alias("i"), F.greatest(k, F.col("own")).alias("j")))
-    placed = rows.join(sizes, "g").withColumn("own", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
-    return placed.select("g", F.inline(spots), *other).repartition("g", "i", "j").sortWithinPartitions("g", "i", "j")
-
-
-def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 5, over: int = 100, under: int = 85,
-                    bands: int | None = None, rows: int | None = None, seed: int = SEED) -> DataFrame:
-    """(id_col, n_shingles, component_id, kept), one row for each row of docs; links at over * |x & y| >= under * |x | y|."""
+def connect(members: DataFrame, most: int, judge) -> DataFrame:
+    """(node, component) by the links within groups. members: (g, rep, w), written; w is a member's weight, of which a block holds `most`; judge: the links that rows (g, i, j, rep, root, light) show."""
+    blocks = lambda total: F.ceil(total / most).cast("int")
+    pick = F.pmod(F.xxhash64("rep", F.lit(7)), F.lit(PIVOTS))
+    groups = cut(members.groupBy("g").agg(F.sum("w").alias("w"), F.count("*").alias("n"), *[F.min(F.when(pick == k, F.col("rep"))).alias(f"p{k}") for k in range(PIVOTS)]).where("n > 1")
+                 .select("g", blocks(F.col("w")).alias("b"), F.array(*[f"p{k}" for k in range(PIVOTS)]).alias("pivots")))
+    own = F.pmod(F.xxhash64("rep"), F.col("b")).cast("int")
+    spots = F.when((F.col("b") > 1) & F.array_contains(F.col("pivots"), F.col("rep")), F.sequence(F.lit(0), F.col("b") - 1)).otherwise(F.array(own))
+    first = members.join(small(groups, 48), "g").select("g", F.explode(spots).alias("i"), F.lit(0).alias("j"), "rep", F.col("rep").alias("root"), F.lit(True).alias("light"))
+    links = cut(judge(first))
+    known = components(links, "a", "b")
+    wide = groups.where("b > 1").select("g")
+    if not wide.limit(1).count():
+        return known
+    #: Groups of several blocks that hold more than one component: all pairs between components, the greatest one's members in their own blocks.
+    known = cut(known)
+    placed = cut(members.join(small(wide, 8), "g").join(small(known.withColumnRenamed("node", "rep"), 16), "rep", "left").select("g", "rep", F.coalesce("component", "rep").alias("root"), "w"))
+    parts = cut(placed.groupBy("g", "root").agg(F.sum("w").alias("w"), F.count("*").alias("n")))
+    greatest = cut(parts.groupBy("g").agg(F.max_by("root", F.struct("n", "root")).alias("main"), F.count("*").alias("c"), F.sum("w").alias("all"), F.max_by("w", F.struct("n", "root")).alias("heavy")).where("c > 1")
+                   .select("g", "main", blocks(F.col("heavy")).alias("hb"), blocks(F.col("all") - F.col("heavy")).alias("lb")))
+    if not greatest.limit(1).count():
+        return known
+    light = F.col("root") != F.col("main")
+    to = lambda n, f: F.transform(F.sequence(F.lit(0), n - 1), f)
+    cell = lambda i, j: F.struct(i.cast("int").alias("i"), j.cast("int").alias("j"))
+    at_h, at_l = F.pmod(F.xxhash64("rep"), F.col("hb")), F.pmod(F.xxhash64("rep"), F.col("lb"))
+    #: Cells (heavy block, light block), and (-1 - light block, light block) for pairs of light members.
+    of_light = F.concat(to(F.col("hb"), lambda i: cell(i, at_l)), to(F.col("lb"), lambda k: cell(-1 - F.least(k, at_l), F.greatest(k, at_l))))
+    spots = F.when(light, of_light).otherwise(to(F.col("lb"), lambda j: cell(at_h, j)))
+    again = placed.join(small(greatest, 32), "g").withColumn("light", light).select("g", F.inline(spots), "rep", "root", "light")
+    more = cut(judge(again))
+    return components(known.select(F.col("node").alias("a"), F.col("component").alias("b")).unionByName(more), "a", "b")
+
+
+def decide(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 5, over: int = 100, under: int = 85,
+           bands: int | None = None, rows: int | None = None, seed: int = SEED) -> DataFrame:
+    """(id, h, n_shingles, d1, d2, component_id, kept), one row for each row of docs; links at over * |x & y| >= under * |x | y|."""
     if not 0 < under <= over:
         raise ValueError(f"under must be above 0 and at most over, not {under} of {over}")
     if bands is None and rows is None:
@@ -200,21 +228,58 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     least = sketch_least(over, under)
     rowset = cut(sketches(docs, id_col, text_col, size, bands, rows, seed))
     real = rowset.where("n_shingles > 0 AND id IS NOT NULL")
-    classes = cut(real.groupBy("n_shingles", "d1", "d2").agg(F.min("id").alias("rep"), F.min_by(F.struct("keys", "sketch"), "id").alias("s")).select("n_shingles", "d1", "d2", "rep", "s.keys", "s.sketch"))
+    low = F.min(F.struct("id", "h"))
+    classes = real.groupBy("n_shingles", "d1", "d2").agg(low.alias("low"), F.min_by(F.struct("keys", "sketch"), "id").alias("s"), F.count("*").alias("copies"))
+    classes = cut(classes.select("n_shingles", "d1", "d2", F.col("low.id").alias("low"), F.col("low.h").alias("h"), "s.keys", "s.sketch", "copies", F.monotonically_increasing_id().alias("rep")))
     dealt = classes.select(F.explode("keys").alias("g"), "rep")
     full = dealt.groupBy("g").agg(F.count("*").alias("n"), F.min("rep").alias("lo"), F.bit_xor(F.xxhash64("rep")).alias("x"), F.sum(F.xxhash64("rep", F.lit(1)).cast("decimal(20,0)")).alias("s")).where("n > 1")
     #: Buckets with the same members say the same; one of them is kept.
-    buckets = full.groupBy("n", "lo", "x", "s").agg(F.min("g").alias("g")).select("g", F.ceil(F.col("n") / BLOCK_ROWS).cast("int").alias("blocks"))
-    members = cut(dealt.join(buckets, "g"))
-    sketch = classes.join(small(cut(members.select("rep").distinct()), 8), "rep", "left_semi").select("rep", "n_shingles", "sketch")
-    likely = forest(in_blocks(members.select("g", "rep").join(small(cut(sketch.select("rep", "sketch")), 120), "rep").select("g", "rep", "sketch"), buckets), over, under, least, False)
-    clusters = cut(components(likely, "a", "b").join(sketch, F.col("node") == F.col("rep")).select("component", "rep", "n_shingles", "sketch"))
-    sizes = clusters.groupBy(F.col("component").alias("g")).agg(F.ceil(F.sum("n_shingles") * 8 / BLOCK_BYTES).cast("int").alias("blocks"))
-    texts = docs.select(F.col(id_col).cast("long").alias("rep"), F.col(text_col).alias("text")).join(small(clusters, 140), "rep").select(F.col("component").alias("g"), "rep", "sketch", "text")
-    links = forest(in_blocks(with_sets(texts, size), sizes), over, under, least, True)
-    labels = cut(components(links, "a", "b"))
-
-    named = classes.join(labels.withColumnRenamed("node", "rep"), "rep", "left").select("n_shingles", "d1", "d2", F.coalesce("component", "rep").alias("component_id"))
-    out = rowset.select("id", "n_shingles", "d1", "d2").join(named, ["n_shingles", "d1", "d2"], "left")
+    buckets = cut(full.groupBy("n", "lo", "x", "s").agg(F.min("g").alias("g")).select("g"))
+    members = cut(dealt.join(small(buckets, 8), "g"))
+    met = cut(members.select("rep").distinct())
+    sketch = cut(classes.join(small(met, 8), "rep", "left_semi").select("rep", "n_shingles", "sketch", "low", "h"))
+    place, columns = ["g", "i", "j"], ["g", "i", "j", "rep", "root", "light", "sketch"]
+    prints = small(sketch.select("rep", "sketch"), 120)
+
+    def by_sketch(spots: DataFrame) -> DataFrame:
+        return forest(spots.join(prints, "rep").select(*columns).repartition(*place).sortWithinPartitions(*place), over, under, least, size)
+
+    likely = connect(members.withColumn("w", F.lit(1)), BLOCK_ROWS, by_sketch)
+    clusters = cut(likely.join(sketch, F.col("node") == F.col("rep")).select("component", "rep", "n_shingles", "sketch", "low", "h"))
+    repeats = real.groupBy("id", "h").agg(F.count("*").alias("c")).where("c > 1").limit(1).count() > 0
+    texts = docs.select(number(docs, id_col).alias("low"), text_hash(text_col).alias("h"), F.col(text_col).alias("text"))
+
+    def by_sets(spots: DataFrame) -> DataFrame:
+        held = texts.join(small(cut(spots.join(clusters.select("rep", "sketch", "low", "h"), "rep")), 170), ["low", "h"]).select(*columns, "text")
+        held = held.dropDuplicates([*place, "rep"]) if repeats else held
+        return forest(held.repartition(*place).sortWithinPartitions(*place), over, under, least, size)
+
+    labels = cut(connect(clusters.select(F.col("component").alias("g"), "rep", (F.col("n_shingles") * 8).alias("w")), BLOCK_BYTES, by_sets))
+
+    named = labels.join(classes.select("rep", "low"), F.col("node") == F.col("rep")).select("rep", "low", "component")
+    least_id = cut(named.groupBy("component").agg(F.min("low").alias("component_id")))
+    linked = cut(named.join(small(least_id, 16), "component").select("rep", "component_id"))
+    told = classes.join(small(linked, 16), "rep", "left").select("n_shingles", "d1", "d2", F.coalesce("component_id", "low").alias("component_id"))
+    out = rowset.select("id", "h", "n_shingles", "d1", "d2").join(told, ["n_shingles", "d1", "d2"], "left")
     component = F.when(F.col("id").isNotNull(), F.coalesce("component_id", "id"))
-    return out.select(F.col("id").alias(id_col), "n_shingles", component.alias("component_id"), F.col("id").eqNullSafe(component).alias("kept"))
+    return out.select("id", "h", "n_shingles", "d1", "d2", component.alias("component_id"), F.col("id").eqNullSafe(component).alias("kept"))
+
+
+def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
+    """(id_col, n_shingles, component_id, kept), one row for each row of docs; links at over * |x & y| >= under * |x | y|."""
+    return decide(docs, id_col, text_col, **options).select(F.col("id").alias(id_col), "n_shingles", "component_id", "kept")
+
+
+def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
+    """docs with one row of each component: the one of its least id, and of rows that repeat this id one. Rows without words or id all stay."""
+    told = cut(decide(docs, id_col, text_col, **options))
+    same = told.where("kept AND id IS NOT NULL AND n_shingles > 0").groupBy("id", "n_shingles", "d1", "d2").agg(F.min("h").alias("first"), F.max("h").alias("last"), F.count("*").alias("c")).where("c > 1")
+    same = cut(same)
+    gone = told.where("NOT kept").select("id", "h").unionByName(told.join(small(same, 48), ["id", "n_shingles", "d1", "d2"]).where("h <> first").select("id", "h"))
+    gone = cut(gone.distinct().select(F.col("id").alias("__id"), F.col("h").alias("__h")))
+    at = (number(docs, id_col) == F.col("__id")) & (text_hash(text_col) == F.col("__h"))
+    left = docs.join(small(gone, 16), at, "left_anti")
+    if not same.limit(1).count():
+        return left
+    again = small(same.select(F.col("id").alias("__id"), F.col("first").alias("__h")), 16)
+    return left.join(again, at, "left_anti").unionByName(left.join(again, at, "left_semi").dropDuplicates([id_col, text_col]))

@@ -55,29 +55,47 @@ def bounds(lengths: np.ndarray, counts: np.ndarray, sums: np.ndarray, buckets: i
     return sorted(out)
 
 
+def histogram(lengths: DataFrame) -> tuple[np.ndarray, np.ndarray]:
+    """lengths: (n). The lengths that occur, ascending, and how often each does."""
+    got = lengths.groupBy("n").agg(F.count("*").alias("c")).orderBy("n").toArrow()
+    return got["n"].to_numpy().astype(np.int64), got["c"].to_numpy().astype(np.int64)
+
+
 def choose_bounds(lengths: DataFrame, buckets: int = BUCKETS) -> list[int]:
     """lengths: (n). Only the histogram reaches the driver."""
-    got = lengths.groupBy(F.col("n").alias("g")).agg(F.count("*").alias("c"), F.sum("n").alias("s")).orderBy("g").toArrow()
-    return bounds(*(got[k].to_numpy().astype(np.int64) for k in ("g", "c", "s")), buckets)
+    n, c = histogram(lengths)
+    return bounds(n, c, n * c, buckets)
+
+
+def _bucket(n: Column, chosen: list[int]) -> Column:
+    """The least bound that is at least n."""
+    out = F.lit(chosen[-1] if chosen else 1).cast("long")
+    for b in reversed(chosen[:-1]):
+        out = F.when(n <= b, F.lit(b).cast("long")).otherwise(out)
+    return out
 
 
 def pack(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", length: Column | None = None, buckets: int = BUCKETS, budget: int = BUDGET, carry: list[str] | None = None) -> DataFrame:
-    """(id_col, n_tokens, bucket, batch, slot, padding, and carry) for each row; bucket = its length bound, (bucket, batch) names a batch."""
-    carry = carry or []
-    rows = docs.select(F.col(id_col).alias("id"), (word_length(text_col) if length is None else length.cast("long")).alias("n"), *[F.col(c).alias(f"__c_{c}") for c in carry])
-    rows = rows if carry else cut(rows)
-    chosen = choose_bounds(rows.select("n"), buckets)
-    bound = F.element_at(F.filter(F.lit(np.array(chosen or [1], dtype=np.int64)), lambda b: b >= F.col("n")), 1)
-    placed = rows.withColumn("bucket", bound)
-    counts = {r["bucket"]: r["c"] for r in placed.groupBy("bucket").agg(F.count("*").alias("c")).collect()}  # at most `buckets` rows
+    """(id_col, n_tokens, bucket, batch, slot, padding, and carry) for each row; bucket = its length bound, (bucket, batch) names a batch.
+
+    Lengths are written first, without texts; with carry they are counted once more, when the texts move to their shards."""
+    own = (word_length(text_col) if length is None else length.cast("long")).alias("n")
+    narrow = cut(docs.select(F.col(id_col).alias("id"), own))
+    lengths, rows_of = histogram(narrow.select("n"))
+    chosen = bounds(lengths, rows_of, lengths * rows_of, buckets)
+    counts = {b: int(rows_of[(lengths > a) & (lengths <= b)].sum()) for a, b in zip([0, *chosen], chosen)}  # noqa: B905
     split = F.lit(1)
     for b, c in counts.items():
         split = F.when(F.col("bucket") == b, -(-c // SHARD_ROWS)).otherwise(split)
-    placed = placed.withColumn("shard", F.pmod(F.xxhash64("id", "n"), split).cast("int"))
-    each = placed.groupBy("bucket", "shard").agg(F.count("*").alias("c"))
+
+    def placed(rows: DataFrame) -> DataFrame:
+        return rows.withColumn("bucket", _bucket(F.col("n"), chosen)).withColumn("shard", F.pmod(F.xxhash64("id", "n"), split).cast("int"))
+
+    each = placed(narrow).groupBy("bucket", "shard").agg(F.count("*").alias("c"))
     before = Window.partitionBy("bucket").orderBy("shard").rowsBetween(Window.unboundedPreceding, -1)
-    offsets = small(each.select("bucket", "shard", F.coalesce(F.sum("c").over(before), F.lit(0)).alias("offset")), 24)
+    offsets = small(cut(each.select("bucket", "shard", F.coalesce(F.sum("c").over(before), F.lit(0)).alias("offset"))), 24)
+    rows = narrow if not carry else docs.select(F.col(id_col).alias("id"), own, *[F.col(c).alias(f"__c_{c}") for c in carry])
     order = Window.partitionBy("bucket", "shard").orderBy("n", "id")
-    place = placed.join(offsets, ["bucket", "shard"]).withColumn("place", F.col("offset") + F.row_number().over(order) - 1)
+    place = placed(rows).withColumn("row", F.row_number().over(order)).join(offsets, ["bucket", "shard"], "left").withColumn("place", F.col("offset") + F.col("row") - 1)
     room = F.greatest(F.floor(F.lit(budget) / F.col("bucket")), F.lit(1)).cast("long")
-    return place.select(F.col("id").alias(id_col), F.col("n").alias("n_tokens"), "bucket", F.floor(F.col("place") / room).cast("long").alias("batch"), (F.col("place") % room).cast("long").alias("slot"), (F.col("bucket") - F.col("n")).alias("padding"), *[F.col(f"__c_{c}").alias(c) for c in carry])
+    return place.select(F.col("id").alias(id_col), F.col("n").alias("n_tokens"), "bucket", F.floor(F.col("place") / room).cast("long").alias("batch"), (F.col("place") % room).cast("long").alias("slot"), (F.col("bucket") - F.col("n")).alias("padding"), *[F.col(f"__c_{c}").alias(c) for c in carry or []])

@@ -126,20 +126,33 @@ def _keys(docs: DataFrame, host_col: str, path_col: str | None) -> list[Column]:
     return [F.coalesce(F.col(host_col).cast("string"), F.lit("")).alias("host"), path.alias("path")]
 
 
-def classify(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", host_col: str = "source", path_col: str | None = "lang") -> DataFrame:
-    """(id_col, p_text, host_mean, path_mean, p_quality, kept) for each row."""
+def _judged(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str, label_col: str, host_col: str, path_col: str | None) -> DataFrame:
+    """(id, h, p_text, host_mean, path_mean, p_quality, kept) for each row; h is a hash of the row's text and site. Only these narrow columns are written, so no text is moved."""
     judge = evidence(fit(docs, labels, id_col, text_col, label_col))
-    scored = cut(docs.select(F.col(id_col).alias("id"), *_keys(docs, host_col, path_col), judge(F.col(text_col)).alias("x")))
+    scored = cut(docs.select(F.col(id_col).alias("id"), *_keys(docs, host_col, path_col), _row_hash(docs, text_col, host_col, path_col).alias("h"), judge(F.col(text_col)).alias("x")))
     table, *numbers = sites(scored.select("host", "path", _chance(F.col("x")).alias("p")))
     at_host, at_path, p = posterior(F.col("x"), *numbers)
-    return scored.join(table, ["host", "path"]).select(F.col("id").alias(id_col), _chance(F.col("x")).alias("p_text"), at_host.alias("host_mean"), at_path.alias("path_mean"), p.alias("p_quality"), (p >= 0.5).alias("kept"))
+    known = scored.join(small(table, "48 + length(host) + length(path)"), ["host", "path"])
+    return known.select("id", "h", _chance(F.col("x")).alias("p_text"), at_host.alias("host_mean"), at_path.alias("path_mean"), p.alias("p_quality"), (p >= 0.5).alias("kept"))
+
+
+def _row_hash(docs: DataFrame, text_col: str, host_col: str, path_col: str | None) -> Column:
+    return F.xxhash64(F.coalesce(F.col(text_col), F.lit("")), *_keys(docs, host_col, path_col))
+
+
+def classify(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", host_col: str = "source", path_col: str | None = "lang") -> DataFrame:
+    """(id_col, p_text, host_mean, path_mean, p_quality, kept) for each row."""
+    return _judged(docs, labels, id_col, text_col, label_col, host_col, path_col).drop("h").withColumnRenamed("id", id_col)
 
 
 def keep_good(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", host_col: str = "source", path_col: str | None = "lang") -> DataFrame:
-    """The rows of docs that the classifier keeps. Evidence is computed twice rather than texts moved."""
-    judge = evidence(fit(docs, labels, id_col, text_col, label_col))
-    x = judge(F.col(text_col))
-    table, *numbers = sites(docs.select(*_keys(docs, host_col, path_col), x.alias("x")).select("host", "path", _chance(F.col("x")).alias("p")))
-    row = docs.select(F.struct(*[F.col(c) for c in docs.columns]).alias("__row"), *_keys(docs, host_col, path_col), x.alias("x"))
-    _, _, p = posterior(F.col("x"), *numbers)
-    return row.join(small(table, "48 + length(host) + length(path)"), ["host", "path"]).where(p >= 0.5).select("__row.*")
+    """The rows of docs that the classifier keeps: those without a rejected (id, hash), so whole rows meet no Python."""
+    gone = _judged(docs, labels, id_col, text_col, label_col, host_col, path_col).where("NOT kept").select(F.col("id").alias("__id"), F.col("h").alias("__h")).distinct()
+    same = F.col(id_col).eqNullSafe(F.col("__id")) & (_row_hash(docs, text_col, host_col, path_col) == F.col("__h"))
+    return docs.join(small(cut(gone), "24 + coalesce(length(string(__id)), 0)"), same, "left_anti")
+
+
+def with_site(pages: DataFrame, url_col: str = "url", host: str = "host", path: str = "path") -> DataFrame:
+    """pages with the host of its URL ('www.' and port dropped, lower case) and the first part of its path; null without a host."""
+    got = F.lower(F.try_parse_url(F.col(url_col), F.lit("HOST")))
+    return pages.withColumns({host: F.regexp_replace(got, r"^www\.", ""), path: F.when(got.isNotNull(), F.regexp_extract(F.coalesce(F.try_parse_url(F.col(url_col), F.lit("PATH")), F.lit("")), "^/*([^/]*)", 1))})

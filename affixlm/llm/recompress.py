@@ -9,13 +9,13 @@ Goal: remove each word that lies in a window of `window` words whose word sequen
    a repeated window of 50 words all but the outer 1+2+4+8 = 15 words at each side are read alike everywhere. In each stretch of the inner 20 word
    positions the symbol that starts there with the least mixed name is an anchor (all of them on a tie). Every window thus has an anchor, the same in all its copies.
 3. Shared symbols reveal. An anchor is keyed by its 30 words of context, which each window around it holds. A key in two documents marks candidate windows.
-4. Verification. All windows around shared anchors, and only these, are named by the hash of their 50 words; the least document per name decides. A window without
-   a shared anchor occurs in one document only, so the result is that of naming every window (64-bit names: two sequences are confused with probability 2^-64 a pair).
+4. Verification. All windows around shared anchors, and only these, are named by two hashes of their 50 words (128 bits); the least document per name decides. A window without
+   a shared anchor occurs in one document only, so the result is that of naming every window.
 
-Documents with equal word sequences form a class; all but the least id are covered whole and take no further part.
+Documents with equal word sequences (SHA-256) form a class; all but the least id are covered whole and take no further part.
 
-Defined cases: null or empty text - no words; null id - compared with nothing, nothing removed; rows that repeat an id with another text share
-the positions found for that id. Extra columns are ignored by `covered` and kept by `remove_repeats`."""
+Defined cases: null or empty text - no words; null id - compared with nothing, nothing removed; rows that repeat an id - each row is judged by its own text, and rows of one id never
+remove words from each other; equal rows get equal results. Ids are whole numbers, others are an error. Extra columns are ignored by `covered` and kept by `remove_repeats`."""
 
 from __future__ import annotations
 
@@ -27,7 +27,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import words as W
-from .common import cut, small
+from .common import cut, number, small
+from .minhash import text_hash
 
 WINDOW, ROUNDS = 50, 4
 EDGE = 2**ROUNDS - 1
@@ -77,36 +78,33 @@ def tables(column: pa.Array):
 
 
 def summaries(docs: DataFrame) -> DataFrame:
-    """docs: (id, text). (id, n_words, d1, d2, whole, anchors): digests of the word sequence, SHA-256 of the joined words, distinct anchor keys."""
+    """docs: (id, h, text). (id, h, n_words, whole, anchors): SHA-256 of the joined words, distinct anchor keys."""
 
     def run(batches):
         for batch in batches:
-            n, d1, d2, whole, keys = [], [], [], [], []
-            for _, buf, starts, ends, h, at in tables(batch.column(1)):
+            n, whole, keys = [], [], []
+            for _, buf, starts, ends, h, at in tables(batch.column(2)):
                 p, key = anchors(h, at)
                 cuts = np.searchsorted(p, at)
-                scale, other = W.powers(int(np.diff(at).max(initial=0))), W.powers(int(np.diff(at).max(initial=0)), np.uint64(0xDA942042E4DD58B5))
                 for d in range(len(at) - 1):
                     a, b = at[d], at[d + 1]
                     n.append(int(b - a))
-                    d1.append((W.mix(h[a:b]) * scale[: b - a]).sum(dtype=np.uint64))
-                    d2.append((h[a:b] * other[: b - a]).sum(dtype=np.uint64))
                     whole.append(hashlib.sha256(b" ".join(buf[starts[a] : ends[b - 1]].tobytes().split()) if b > a else b"").digest())
                     keys.append(W.signed(np.unique(key[cuts[d] : cuts[d + 1]])))
-            yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(n, pa.int64()), pa.array(W.signed(np.array(d1, np.uint64))), pa.array(W.signed(np.array(d2, np.uint64))), pa.array(whole, pa.binary()), W.lists(keys, pa.int64())], ["id", "n_words", "d1", "d2", "whole", "anchors"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(n, pa.int64()), pa.array(whole, pa.binary()), W.lists(keys, pa.int64())], ["id", "h", "n_words", "whole", "anchors"])
 
-    return docs.mapInArrow(run, "id long, n_words long, d1 long, d2 long, whole binary, anchors array<long>")
+    return docs.mapInArrow(run, "id long, h long, n_words long, whole binary, anchors array<long>")
 
 
 def candidate_windows(docs: DataFrame) -> DataFrame:
-    """docs: (id, text, shared). (name, id, pos) of each window around an anchor whose key is in shared."""
+    """docs: (id, node, text, shared). (name, also, id, node, pos) of each window around an anchor whose key is in shared; name and also are its two hashes."""
 
     def run(batches):
         for batch in batches:
-            shared = batch.column(2)
-            for row, _, _, _, h, at in tables(batch.column(1)):
+            shared = batch.column(3)
+            for row, _, _, _, h, at in tables(batch.column(2)):
                 p, key = anchors(h, at)
-                cuts, spread = np.searchsorted(p, at), W.grams(h, WINDOW)
+                cuts, spread, other = np.searchsorted(p, at), W.grams(h, WINDOW), W.grams(W.second(h), WINDOW)
                 for d in range(len(at) - 1):
                     own = slice(cuts[d], cuts[d + 1])
                     good = p[own][np.isin(W.signed(key[own]), np.array(shared[row + d].values.to_numpy(zero_copy_only=False)))]
@@ -115,13 +113,14 @@ def candidate_windows(docs: DataFrame) -> DataFrame:
                     np.add.at(mark, np.minimum(good - at[d] - EDGE + 1, max(at[d + 1] - at[d] - WINDOW + 1, 0)), -1)
                     pos = np.flatnonzero(np.cumsum(mark) > 0)
                     if len(pos):
-                        yield pa.RecordBatch.from_arrays([pa.array(W.signed(spread[at[d] + pos])), pa.array(np.full(len(pos), batch.column(0)[row + d].as_py()), pa.int64()), pa.array(pos, pa.int32())], ["name", "id", "pos"])
+                        own = [pa.array(np.full(len(pos), batch.column(k)[row + d].as_py()), pa.int64()) for k in (0, 1)]
+                        yield pa.RecordBatch.from_arrays([pa.array(W.signed(spread[at[d] + pos])), pa.array(W.signed(other[at[d] + pos])), *own, pa.array(pos, pa.int32())], ["name", "also", "id", "node", "pos"])
 
-    return docs.mapInArrow(run, "name long, id long, pos int")
+    return docs.mapInArrow(run, "name long, also long, id long, node long, pos int")
 
 
 def _spans(hits: DataFrame) -> DataFrame:
-    """(id, pos array) to (id, spans): covered word ranges as flat [from, to) pairs."""
+    """(node, pos array) to (node, spans): covered word ranges as flat [from, to) pairs."""
 
     def run(batches):
         for batch in batches:
@@ -130,55 +129,65 @@ def _spans(hits: DataFrame) -> DataFrame:
                 pos = np.unique(np.array(x.values.to_numpy(zero_copy_only=False)))
                 gap = np.flatnonzero(np.diff(pos) > WINDOW)
                 spans.append(np.stack([pos[np.r_[0, gap + 1]], pos[np.r_[gap, len(pos) - 1]] + WINDOW], axis=1).reshape(-1))
-            yield pa.RecordBatch.from_arrays([batch.column(0), W.lists(spans, pa.int32())], ["id", "spans"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), W.lists(spans, pa.int32())], ["node", "spans"])
 
-    return hits.mapInArrow(run, "id long, spans array<int>")
+    return hits.mapInArrow(run, "node long, spans array<int>")
 
 
 def kept_words(docs: DataFrame) -> DataFrame:
-    """docs: (id, text, spans). (id, n_words, n_removed, kept): the words outside spans, joined by one space."""
+    """docs: (id, h, text, spans). (id, h, n_removed, kept): the words outside spans, joined by one space."""
 
     def run(batches):
         for batch in batches:
-            n, gone, kept = [], [], []
-            for text, spans in zip(batch.column(1), batch.column(2), strict=True):
+            gone, kept = [], []
+            for text, spans in zip(batch.column(2), batch.column(3), strict=True):
                 words, s = (text.as_py() or "").encode().split(), spans.as_py()
                 edges = [0, *s, len(words)]
                 left = [w for a, b in zip(edges[::2], edges[1::2], strict=True) for w in words[a:b]]
-                n.append(len(words))
                 gone.append(len(words) - len(left))
                 kept.append(b" ".join(left).decode())
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(gone, pa.int64()), pa.array(kept, pa.string())], ["id", "n_words", "n_removed", "kept"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(gone, pa.int64()), pa.array(kept, pa.string())], ["id", "h", "n_removed", "kept"])
 
-    return docs.mapInArrow(run, "id long, n_words long, n_removed long, kept string")
+    return docs.mapInArrow(run, "id long, h long, n_removed long, kept string")
 
 
 def covered(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> tuple[DataFrame, DataFrame]:
-    """(summary, spans). summary: (id, n_words, whole, copy) for each row, copy = an equal word sequence has a smaller id;
-    spans: (id, spans) for each id that is no copy and loses words."""
-    texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
+    """(summary, spans). summary: (id, h, n_words, whole, copy) for each row, copy = an equal word sequence has a smaller id;
+    spans: (id, h, spans) for each (id, hash of the text) that is no copy and loses words."""
+    texts = _texts(docs, id_col, text_col)
     rows = cut(summaries(texts))
+    real = rows.where("id IS NOT NULL AND n_words > 0")
     #: Group results are written before they meet their own rows again: a join right above an aggregate can't be split where a key is hot.
-    firsts = cut(rows.where("id IS NOT NULL AND n_words > 0").groupBy("n_words", "d1", "d2").agg(F.min("id").alias("rep")))
-    summary = rows.drop("anchors").join(firsts, ["n_words", "d1", "d2"], "left").select("id", "n_words", "whole", F.coalesce(F.col("id") > F.col("rep"), F.lit(False)).alias("copy"))
-    own = rows.where("id IS NOT NULL AND size(anchors) > 0").join(firsts.select("rep").distinct().withColumnRenamed("rep", "id"), "id", "left_semi").select("id", F.explode("anchors").alias("key"))
+    firsts = real.groupBy("n_words", "whole").agg(F.min(F.struct("id", "h")).alias("f"), F.count("*").alias("c")).select("n_words", "whole", F.col("f.id").alias("rep"), F.col("f.h").alias("first"), "c", F.monotonically_increasing_id().alias("node"))
+    firsts = cut(firsts)
+    met = rows.drop("anchors").join(firsts.select("n_words", "whole", "rep"), ["n_words", "whole"], "left")
+    summary = met.select("id", "h", "n_words", "whole", F.coalesce(F.col("id") > F.col("rep"), F.lit(False)).alias("copy"))
+    nodes = firsts.where(F.col("n_words") >= WINDOW).select(F.col("rep").alias("id"), F.col("first").alias("h"), "node")
+    own = rows.where("id IS NOT NULL AND size(anchors) > 0").join(nodes, ["id", "h"]).select("id", "node", F.explode("anchors").alias("key"))
     shared = cut(own.groupBy("key").agg(F.min("id").alias("lo"), F.max("id").alias("hi")).where("lo < hi").select("key"))
-    marked = cut(own.join(shared, "key").groupBy("id").agg(F.collect_set("key").alias("shared")))
-    windows = cut(candidate_windows(texts.join(small(marked, "16 + 8 * size(shared)"), "id").select("id", "text", "shared")))
-    least = cut(windows.groupBy("name").agg(F.min("id").alias("lo"), F.max("id").alias("hi")).where("lo < hi").select("name", "lo"))
-    hits = windows.join(least, "name").where("id > lo").groupBy("id").agg(F.collect_set("pos").alias("pos"))
-    return summary, cut(_spans(hits))
+    marked = cut(own.join(shared, "key").groupBy("id", "node").agg(F.collect_set("key").alias("shared")).join(nodes, ["id", "node"]))
+    held = texts.join(small(marked, "32 + 8 * size(shared)"), ["id", "h"]).select("id", "node", "text", "shared")
+    if firsts.where("c > 1").join(real.groupBy("id", "h").agg(F.count("*").alias("n")).where("n > 1").select("id", "h"), (F.col("rep") == F.col("id")) & (F.col("first") == F.col("h")), "left_semi").limit(1).count():
+        held = held.dropDuplicates(["node"])
+    windows = cut(candidate_windows(held))
+    least = cut(windows.groupBy("name", "also").agg(F.min("id").alias("lo"), F.max("id").alias("hi")).where("lo < hi").select("name", "also", "lo"))
+    hits = windows.join(least, ["name", "also"]).where("id > lo").groupBy("node").agg(F.collect_set("pos").alias("pos"))
+    found = cut(_spans(hits))
+    return summary, cut(nodes.join(small(found, "16 + 4 * size(spans)"), "node").select("id", "h", "spans"))
+
+
+def _texts(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    return docs.select(number(docs, id_col).alias("id"), text_hash(text_col).alias("h"), F.col(text_col).alias("text"))
 
 
 def digest(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id_col, n_words, n_removed, kept_sha256) for each row."""
     summary, spans = covered(docs, id_col, text_col)
-    lasting = small(spans, "16 + 4 * size(spans)")
-    texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    left = kept_words(texts.join(lasting, "id").select("id", "text", "spans")).select("id", "n_removed", F.sha2("kept", 256).alias("sha")).distinct()
+    lasting = small(spans, "24 + 4 * size(spans)")
+    left = kept_words(_texts(docs, id_col, text_col).join(lasting, ["id", "h"])).select("id", "h", "n_removed", F.sha2("kept", 256).alias("sha")).distinct()
     whole = F.lower(F.hex("whole"))
     copied = F.col("copy") & (F.col("n_words") >= WINDOW)
-    return summary.join(left, "id", "left").select(
+    return summary.join(left, ["id", "h"], "left").select(
         F.col("id").alias(id_col), "n_words",
         F.when(copied, F.col("n_words")).when(F.col("copy"), 0).otherwise(F.coalesce("n_removed", F.lit(0))).cast("long").alias("n_removed"),
         F.when(copied, F.sha2(F.lit(""), 256)).when(F.col("copy"), whole).otherwise(F.coalesce("sha", whole)).alias("kept_sha256"))
@@ -187,11 +196,11 @@ def digest(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> D
 def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """docs without the covered words: texts that lose words come back joined by one space, others as they are; documents that lose all their words go."""
     summary, spans = covered(docs, id_col, text_col)
-    gone = cut(summary.where(F.col("copy") & (F.col("n_words") >= WINDOW)).select(F.col("id").alias("__id"), F.array(F.lit(0), F.col("n_words").cast("int")).alias("__spans")).distinct())
-    cuts = small(spans.select(F.col("id").alias("__id"), F.col("spans").alias("__spans")).unionByName(gone), "16 + 4 * size(__spans)")
+    gone = cut(summary.where(F.col("copy") & (F.col("n_words") >= WINDOW)).select("id", "h", F.array(F.lit(0), F.col("n_words").cast("int")).alias("spans")).distinct())
+    cuts = small(spans.unionByName(gone), "24 + 4 * size(spans)").withColumnsRenamed({"id": "__id", "h": "__h", "spans": "__spans"})
     inner = F.split(F.trim(F.regexp_replace(F.col(text_col), r"[\x20\x09-\x0D]+", " ")), " ")
     edges = F.concat(F.array(F.lit(0)), "__spans", F.array(F.size("__words")))
     pieces = F.flatten(F.transform(F.sequence(F.lit(0), (F.size("__spans") / 2).cast("int")), lambda i: F.slice("__words", edges[2 * i] + 1, edges[2 * i + 1] - edges[2 * i])))
-    joined = docs.join(cuts, F.col(id_col).cast("long") == F.col("__id"), "left").withColumn("__words", F.when(F.col("__spans").isNotNull(), inner))
+    joined = docs.join(cuts, (number(docs, id_col) == F.col("__id")) & (text_hash(text_col) == F.col("__h")), "left").withColumn("__words", F.when(F.col("__spans").isNotNull(), inner))
     text = F.when(F.col("__spans").isNull(), F.col(text_col)).otherwise(F.array_join(pieces, " "))
     return joined.withColumn("__new", text).where(~(F.col("__spans").isNotNull() & (F.col("__new") == ""))).select(*[F.col("__new").alias(c) if c == text_col else F.col(c) for c in docs.columns])

@@ -18,6 +18,8 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from .common import number
+
 SIZE, BITS = 5, 128
 #: Documents a range bucket should hold, and the most buckets (bounds that one literal array holds).
 BUCKET_ROWS, MOST_BUCKETS = 1000, 1 << 16
@@ -109,7 +111,7 @@ def with_next(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     """(bucket, rn, ghost, id, text, next_text): rows in id order with the text of the row after (after the last: the first).
 
     Ids are cut at quantiles into range buckets; each bucket also gets the first row of the one after, as its ghost, so that one exchange of the texts is enough."""
-    rows = docs.select(F.col(id_col).cast("long").alias("id"), F.coalesce(text_col, F.lit("")).alias("text"))
+    rows = docs.select(number(docs, id_col).alias("id"), F.coalesce(text_col, F.lit("")).alias("text"))
     n = min(MOST_BUCKETS, max(1, rows.count() // BUCKET_ROWS))
     bounds = rows.agg(F.percentile_approx("id", [i / n for i in range(1, n)], max(10_000, 4 * n))).first()[0] if n > 1 else None
     rows = rows.withColumn("bucket", _bucket(F.col("id"), sorted(set(bounds or []))))

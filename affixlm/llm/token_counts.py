@@ -19,6 +19,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import number
+
 RANKS = "/opt/tokenizers/byte_bpe_50k.tiktoken"
 PATTERN = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
 LEAF = 256
@@ -123,7 +125,7 @@ _KINDS = "id long, n_tokens long, n_edited long, n_leaves long, encoded_again lo
 def count(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", edits: Column | None = None, path: str = RANKS, size: int = LEAF) -> DataFrame:
     """(id_col, n_tokens, n_edited, n_leaves, encoded_again, lengths, counts) for each row. edits: a column of array<struct<start, end, new>>; lengths and counts are the leaves after them."""
     none = F.array().cast("array<struct<start:int,end:int,new:string>>")
-    rows = docs.select(F.col(id_col).cast("long").alias("id"), F.coalesce(text_col, F.lit("")).alias("text"), (none if edits is None else F.coalesce(edits.cast("array<struct<start:int,end:int,new:string>>"), none)).alias("edits"))
+    rows = docs.select(number(docs, id_col).alias("id"), F.coalesce(text_col, F.lit("")).alias("text"), (none if edits is None else F.coalesce(edits.cast("array<struct<start:int,end:int,new:string>>"), none)).alias("edits"))
 
     def run(batches):
         counter = Counter(path, size)

@@ -1,19 +1,22 @@
 """Vectorised word and n-gram hashing over Arrow string buffers (numpy only).
 
 A word is a maximal run of bytes other than space and 0x09-0x0D. Hashes are 64-bit, depend on the bytes
-alone (never on the position, the batch or the process) and are the same on every executor."""
+alone (never on the position, the batch or the process) and are the same on every executor. Each step folds eight bytes
+into the hash and mixes it by a non-linear bijection, so words that differ have one hash with probability 2^-64, whatever their pattern."""
 
 from __future__ import annotations
 
+import hashlib
+
 import numpy as np
 import pyarrow as pa
 
 SUB_BATCH_BYTES = 1 << 20
 _U = np.uint64
-_rng = np.random.Generator(np.random.PCG64(20240229))
-_TABLE = _rng.integers(1, 2**64 - 1, 256, dtype=np.uint64)
-_LOWER = _TABLE.copy()
-_LOWER[65:91] = _TABLE[97:123]
+_LOWER = np.arange(256, dtype=np.uint8)
+_LOWER[65:91] += 32
+#: Longer words are hashed one by one.
+LONG_WORD = 512
 _BASE = _U(0x9E3779B97F4A7C15 | 1)
 _SPACE = np.zeros(256, bool)
 _SPACE[[9, 10, 11, 12, 13, 32]] = True
@@ -29,8 +32,7 @@ def mix(x: np.ndarray) -> np.ndarray:
 
 def join(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     """Hash of the concatenation of what a and b name."""
-    x = a * _K2 + b * _K3
-    return (x ^ (x >> _U(32))) * _K1
+    return mix(a * _K2 + (b ^ (b >> _U(29))) * _K3)
 
 
 def powers(n: int, base=_BASE) -> np.ndarray:
@@ -54,11 +56,30 @@ def word_table(buf: np.ndarray, offs: np.ndarray, lower: bool = False) -> tuple[
     if not len(starts):
         return starts, ends, none.astype(np.uint64), np.zeros(len(offs), np.int64)
     size = ends - starts
-    at = np.cumsum(size) - size
-    place = np.arange(at[-1] + size[-1]) - np.repeat(at, size)
-    values = (_LOWER if lower else _TABLE)[buf[solid]] * powers(int(size.max()))[place]
-    hashes = mix(np.add.reduceat(values, at) + size.astype(np.uint64) * _K2)
-    return starts, ends, hashes, np.searchsorted(starts, offs)
+    return starts, ends, _hashes(_LOWER[buf] if lower else buf, starts, size), np.searchsorted(starts, offs)
+
+
+def _hashes(buf: np.ndarray, starts: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """Hash of each word buf[start : start + size]."""
+    held = np.zeros(len(buf) + 8, np.uint8)
+    held[: len(buf)] = buf
+    eight = np.ndarray(len(buf) + 1, "<u8", held, strides=(1,))
+    masks = np.array([(1 << (8 * k)) - 1 for k in range(9)], np.uint64)
+    h = mix(size.astype(np.uint64) * _K2 + _K3)
+    for k in np.flatnonzero(size > LONG_WORD):
+        h[k] = np.frombuffer(hashlib.blake2b(buf[starts[k] : starts[k] + size[k]].tobytes(), digest_size=8).digest(), np.uint64)[0]
+    left, done = np.flatnonzero(size <= LONG_WORD), 0
+    while len(left):
+        value = eight[starts[left] + done] & masks[np.minimum(size[left] - done, 8)]
+        h[left] = mix(h[left] ^ (value * _K4 + _K2))
+        done += 8
+        left = left[size[left] > done]
+    return h
+
+
+def second(h: np.ndarray) -> np.ndarray:
+    """Another name of the same words, for names of 128 bits: sequences of words with one first name have one second name only by chance."""
+    return mix(h * _K4 + _K1)
 
 
 def grams(h: np.ndarray, k: int) -> np.ndarray:

@@ -5,10 +5,9 @@ Each stage takes (spark, docs, sf_dir) and returns a DataFrame, which is written
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from affixlm.llm import minhash, packing, pii, quality, recompress
-from affixlm.llm.common import cut, load, small
+from affixlm.llm.common import cut, load
 
 
 def quality_filter(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -18,8 +17,7 @@ def quality_filter(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The first document of each near-duplicate component; texts are linked at a similarity of 0.8 or more of their runs of five words."""
-    gone = cut(minhash.near_duplicates(docs, size=5, over=100, under=80).where("NOT kept").select(F.col("doc_id").alias("__gone")).distinct())
-    return docs.join(small(gone, 8), F.col("doc_id") == F.col("__gone"), "left_anti")
+    return minhash.keep_one(docs, size=5, over=100, under=80)
 
 
 def substring_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
