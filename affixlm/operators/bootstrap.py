@@ -1,4 +1,6 @@
-"""Seed segmenter and growth rounds: split a raw part, harvest stems, recount, stop when held-out error no longer falls."""
+"""Seed segmenter and growth rounds: split a raw part, harvest stems, recount, stop when held-out error no longer falls.
+
+What a round leaves behind is written as Parquet in the shared folder, so plans stay short and no round holds memory for the next."""
 
 from __future__ import annotations
 
@@ -7,6 +9,8 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from affixlm.sources.io import stored
+
 from . import acquire, affixes, decode, evaluate, split
 from . import lm as L
 
@@ -25,21 +29,35 @@ class Config:
     context: bool = False
     seed_weight: int = 1
     stop_on: str = "dev"
+    stop: bool = False
 
 
 @dataclass
 class State:
-    """What a round hands to the next: counts, weights, vocabulary of stems, and the stored splits of earlier parts."""
+    """What a round hands to the next: counts, weights, vocabulary of stems, and the trigrams of the earlier parts with all stems as written."""
 
     c3: DataFrame
     weights: DataFrame
     comps: DataFrame
     stems: DataFrame
-    parts: list[DataFrame]
+    raw: DataFrame | None = None
 
     def model(self) -> decode.Model:
         return decode.Model(self.c3, self.weights, self.comps)
 
+    def split(self, sents: DataFrame, beam: int | None = 10) -> DataFrame:
+        """sents split by this state's model, broadcast or joined as its size asks."""
+        return decode.split(sents, self.c3, self.weights, self.comps, beam)
+
+
+@dataclass
+class Seed:
+    """What all rounds need of the annotated words; written once."""
+
+    counts: DataFrame
+    seen: DataFrame
+    scores: tuple[DataFrame, DataFrame, DataFrame]
+
 
 def stems_of(c3: DataFrame) -> DataFrame:
     return L.vocabulary(c3).where(~(F.col("m").endswith("#") | F.col("m").startswith("+"))).withColumnRenamed("m", "stem")
@@ -53,47 +71,65 @@ def compositions(gold: DataFrame, cfg: Config, extra: DataFrame | None = None) -
 
 def seed(gold: DataFrame, cfg: Config, extra: DataFrame | None = None) -> State:
     """The seed segmenter's state from gold tokens."""
-    streams = L.stream(gold)
-    c3 = L.count(streams)
-    full = L.with_unknown(c3, streams, cfg.unknown).cache()
-    return State(full, L.leave_one_out(c3).cache(), compositions(gold, cfg, extra).cache(), stems_of(full).cache(), [])
+    streams = stored(L.stream(gold))
+    c3 = stored(L.count(streams))
+    full = stored(L.with_unknown(c3, streams, cfg.unknown))
+    return State(full, stored(L.leave_one_out(c3)), stored(compositions(gold, cfg, extra)), stored(stems_of(full)))
 
 
-def recount(splits: DataFrame, stems: DataFrame) -> DataFrame:
-    """Trigrams of machine-split text under a vocabulary: other stems are read as the unknown class."""
-    known = splits.join(stems.select("lang", "stem").distinct().withColumn("__k", F.lit(True)), ["lang", "stem"], "left")
-    read = F.concat(F.transform("prefixes", lambda p: F.concat(p, F.lit("#"))), F.array(F.when(F.col("__k"), F.col("stem")).otherwise(L.UNKNOWN)), F.transform("suffixes", lambda s: F.concat(F.lit("+"), s)))
-    return L.count(L.stream(known, read))
+def lasting(gold: DataFrame, state: State, extra: DataFrame | None = None) -> Seed:
+    table = affixes.from_seed(gold)
+    table = stored(table if extra is None else affixes.extend(table, extra))
+    return Seed(state.c3, gold, (stored(acquire.likelihood(gold, table, "p")), stored(acquire.likelihood(gold, table, "s")), stored(acquire.pair_likelihood(gold, table))))
 
 
-def grow(state: State, part: DataFrame, gold: DataFrame, cfg: Config, extra: DataFrame | None = None) -> State:
-    """One round: earlier parts keep their splits and are recounted under the grown vocabulary."""
-    splits = decode.beam(part, state.model(), cfg.beam).cache()
-    table = affixes.from_seed(gold)
-    new = acquire.harvest(splits, state.stems, gold, table if extra is None else affixes.extend(table, extra), cfg.threshold, cfg.tau, cfg.context)
-    stems = state.stems.unionByName(new.select("lang", "stem")).distinct().cache()
-    parts = [*state.parts, splits]
-    streams = L.stream(gold)
-    base = L.with_unknown(L.count(streams), streams, cfg.unknown)
-    counted = base.withColumn("n", F.col("n") * cfg.seed_weight)
-    for p in parts:
-        counted = counted.unionByName(recount(p, stems))
-    c3 = counted.groupBy("lang", "a", "b", "m").agg(F.sum("n").alias("n")).cache()
-    return State(c3, L.leave_one_out(c3.where(~F.lit(L.UNKNOWN).isin(F.col("a"), F.col("b"), F.col("m")))).cache(), state.comps, stems, parts)
+def recount(splits: DataFrame, stems: DataFrame) -> DataFrame:
+    """Trigrams of machine-split text under a vocabulary: other stems are read as the unknown class."""
+    return under(L.count(L.stream(splits)), stems)
+
+
+def under(raw: DataFrame, stems: DataFrame) -> DataFrame:
+    """Trigrams with stems as written, read under a vocabulary: other stems become the unknown class, so sums of several trigrams meet."""
+    known = stems.select("lang", "stem").distinct()
+    out = raw
+    for c in ("a", "b", "m"):
+        stem = ~(F.col(c).endswith("#") | F.col(c).startswith("+")) & (F.col(c) != L.PAD)
+        out = out.join(known.select("lang", F.col("stem").alias(c), F.lit(True).alias("__k")), ["lang", c], "left").withColumn(c, F.when(stem & F.col("__k").isNull(), L.UNKNOWN).otherwise(F.col(c))).drop("__k")
+    return out.groupBy("lang", "a", "b", "m").agg(F.sum("n").alias("n"))
+
+
+def grow(state: State, part: DataFrame, gold: DataFrame, cfg: Config, extra: DataFrame | None = None, known: Seed | None = None) -> State:
+    """One round: earlier parts keep their splits, of which only trigrams are kept, and are read anew under the grown vocabulary."""
+    known = known or lasting(gold, state, extra)
+    splits = stored(state.split(part, cfg.beam))
+    new = acquire.frequent(splits, state.stems, cfg.threshold)
+    new = acquire.likelihood_filter(stored(new), *known.scores, cfg.tau)
+    if cfg.context:
+        new = acquire.context_share(acquire.context_unseen(stored(new), splits, gold), splits, acquire.caps(gold))
+    stems = stored(state.stems.unionByName(new.select("lang", "stem")).distinct())
+    raw = L.count(L.stream(splits))
+    raw = stored(raw if state.raw is None else raw.unionByName(state.raw).groupBy("lang", "a", "b", "m").agg(F.sum("n").alias("n")))
+    c3 = known.counts.withColumn("n", F.col("n") * cfg.seed_weight).unionByName(under(raw, stems)).groupBy("lang", "a", "b", "m").agg(F.sum("n").alias("n"))
+    c3 = stored(c3)
+    seen = c3.where(~F.lit(L.UNKNOWN).isin(F.col("a"), F.col("b"), F.col("m")))
+    return State(c3, stored(L.leave_one_out(seen)), state.comps, stems, raw)
 
 
 def run(placed: DataFrame, gold_tokens: DataFrame, cfg: Config, top_seed: int | None = None, extra: DataFrame | None = None) -> tuple[list[dict], list[State]]:
-    """All rounds. gold_tokens: gold splits of the whole order (lang, pos, total, ...). One error number reaches the driver per round."""
+    """All rounds; with cfg.stop, until the error no longer falls. gold_tokens: gold splits of the whole order (lang, pos, total, ...). One error number reaches the driver per round."""
     inside = lambda role: gold_tokens.where((F.col("pos") >= split.interval(role, cfg.seed)[0]) & (F.col("pos") < split.interval(role, cfg.seed)[1]))
-    gold = inside("seed").cache()
-    held, want = split.portion(placed, split.interval(cfg.stop_on, cfg.seed)).cache(), inside(cfg.stop_on).cache()
+    gold = stored(inside("seed"))
+    held, want = stored(split.portion(placed, split.interval(cfg.stop_on, cfg.seed))), stored(inside(cfg.stop_on))
     state, rounds, states = seed(gold, cfg, extra), [], []
+    known = lasting(gold, state, extra) if cfg.parts else None
     for i in range(cfg.parts + 1):
         if i:
-            state = grow(state, split.portion(placed, split.interval("raw", top_seed or cfg.seed, cfg.parts, i - 1)), gold, cfg, extra)
-        error = evaluate.wer(evaluate.compare(decode.beam(held, state.model(), cfg.beam), want)).first()
+            state = grow(state, split.portion(placed, split.interval("raw", top_seed or cfg.seed, cfg.parts, i - 1)), gold, cfg, extra, known)
+        error = evaluate.wer(evaluate.compare(state.split(held, cfg.beam), want)).first()
         rounds.append({"round": i, "wer": float(error["wer"]), "stems": state.stems.count()})
         states.append(state)
+        if cfg.stop and i and rounds[-1]["wer"] >= rounds[-2]["wer"]:
+            break
     return rounds, states
 
 

@@ -9,10 +9,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import lm as L
-from .kernel import UNKNOWN, Lattice, Tagger, Trigrams, decode
+from .kernel import UNKNOWN, Lattice, Scores, Tagger, Trigrams, decode
 
-#: Trigram rows that may be broadcast (about 150 bytes each as Python tables).
-BROADCAST_ROWS = 4_000_000
+#: Bytes that a model may take as Python tables in a worker, and bytes of a trigram in them besides its letters.
+BROADCAST_BYTES, ROW_BYTES = 768 << 20, 640
 OUT = "lang string, h string, sent_no int, tok_no int, start long, word string, prefixes array<string>, stem string, suffixes array<string>, tags array<string>, logp double"
 
 
@@ -20,12 +20,17 @@ class ModelTooLarge(ValueError):
     pass
 
 
+def model_bytes(c3: DataFrame) -> int:
+    """What the counts take as Python tables."""
+    return c3.agg(F.coalesce(F.sum(F.lit(ROW_BYTES) + 3 * F.octet_length(F.concat("a", "b", "m"))), F.lit(0)).alias("bytes")).first()["bytes"]
+
+
 class Model:
     """A published model: plain tables of each language, small enough to broadcast."""
 
     def __init__(self, c3: DataFrame, weights: DataFrame, comps: DataFrame, fraction: float = L.FRACTION, tags: tuple | None = None):
-        if c3.count() > BROADCAST_ROWS:
-            raise ModelTooLarge("prune the model, or use lattice_join")
+        if model_bytes(c3) > BROADCAST_BYTES:
+            raise ModelTooLarge("prune the model, or use split or lattice_join")
         self.fraction = fraction
         self.weights = {r["lang"]: (r["l1"], r["l2"], r["l3"]) for r in weights.collect()}
         self.rows: dict[str, list] = {}
@@ -77,8 +82,8 @@ def beam(sents: DataFrame, model: Model, n: int | None = 10, recombine: bool = T
     return sents.select("lang", "h", "sent_no", "start", "words").mapInArrow(run, OUT)
 
 
-def joint(sents: DataFrame, model: Model, n: int = 10) -> DataFrame:
-    """As beam, with the joint morpheme and tag score; the model must hold tags."""
+def joint(sents: DataFrame, model: Model, n: int | None = 10) -> DataFrame:
+    """As beam (n=None: exact), with the joint morpheme and tag score; the model must hold tags."""
     shared = sents.sparkSession.sparkContext.broadcast(model)
 
     def run(batches):
@@ -96,6 +101,15 @@ def joint(sents: DataFrame, model: Model, n: int = 10) -> DataFrame:
     return sents.select("lang", "h", "sent_no", "start", "words").mapInArrow(run, OUT)
 
 
+def split(sents: DataFrame, c3: DataFrame, weights: DataFrame, comps: DataFrame, n: int | None = 10, tags: dict | None = None, fraction: float = L.FRACTION) -> DataFrame:
+    """sents split by beam (or joint, with tags) search: with a broadcast model if it is small enough, else with its scores joined. The result is the same."""
+    try:
+        model = Model(c3, weights, comps, fraction, tags)
+    except ModelTooLarge:
+        return lattice_join(sents, c3, weights, comps, n, fraction, tags)
+    return beam(sents, model, n) if tags is None else joint(sents, model, n)
+
+
 def nbest(sents: DataFrame, model: Model, k: int = 3, n: int = 30) -> DataFrame:
     """(lang, h, sent_no, rank, split, logp): the k best splits of each sentence."""
     shared = sents.sparkSession.sparkContext.broadcast(model)
@@ -113,8 +127,8 @@ def nbest(sents: DataFrame, model: Model, k: int = 3, n: int = 30) -> DataFrame:
     return sents.select("lang", "h", "sent_no", "words").mapInArrow(run, "lang string, h string, sent_no int, rank int, split string, logp double")
 
 
-def lattice_join(sents: DataFrame, c3: DataFrame, weights: DataFrame, comps: DataFrame, n: int | None = None, fraction: float = L.FRACTION) -> DataFrame:
-    """The exact search without a broadcast model: sentences name the trigrams they need, a join scores them, and each sentence is decoded with its own small table."""
+def lattice_join(sents: DataFrame, c3: DataFrame, weights: DataFrame, comps: DataFrame, n: int | None = None, fraction: float = L.FRACTION, tags: dict | None = None) -> DataFrame:
+    """The search (n=None: exact; with tags, which the seed bounds: joint) without a broadcast model: sentences name the trigrams they need, a join scores them, and each sentence is decoded with its own small table."""
     runs: dict[str, dict] = {}
     for r in comps.toArrow().to_pylist():  # the affix table: bounded
         runs.setdefault(r["lang"], {}).setdefault((r["side"], r["surface"]), []).append(tuple(r["pieces"]))
@@ -156,16 +170,24 @@ def lattice_join(sents: DataFrame, c3: DataFrame, weights: DataFrame, comps: Dat
     scores = wanted.join(table, ["lang", "a", "b", "m"]).groupBy("lang", "h", "sent_no").agg(F.collect_list(F.struct("a", "b", "m", "lp")).alias("scores"))
 
     def run(batches):
+        tagged: dict[str, Trigrams] = {}
         for batch in batches:
             rows = []
             for r in batch.to_pylist():
                 lattice = Lattice(shared.value.get(r["lang"], {}), set(r["known"] or ()))
                 own = {(x["a"], x["b"], x["m"]): x["lp"] for x in r["scores"]}
-                score, path = decode(r["words"], lattice, lambda *k: own[k], math.log(fraction), n)[0]  # noqa: B023
-                rows += [(r["lang"], r["h"], r["sent_no"], i, r["start"] + i, w, list(c[0]), c[1], list(c[2]), None, score) for i, (w, c) in enumerate(zip(r["words"], path, strict=True))]
+                found = [None] * len(r["words"])
+                if tags is None:
+                    score, path = decode(r["words"], lattice, lambda *k: own[k], math.log(fraction), n)[0]  # noqa: B023
+                else:
+                    tag_rows, tag_weights, emission, options, open_tags = tags[r["lang"]]
+                    if r["lang"] not in tagged:
+                        tagged[r["lang"]] = Trigrams(tag_rows, tag_weights)
+                    score, path, found = Tagger(Scores(own, math.log(fraction)), tagged[r["lang"]], emission, options, open_tags).decode(r["words"], lattice, n)
+                rows += [(r["lang"], r["h"], r["sent_no"], i, r["start"] + i, w, list(c[0]), c[1], list(c[2]), t, score) for i, (w, c, t) in enumerate(zip(r["words"], path, found, strict=True))]
             yield _batch(rows)
 
     return ready.join(scores, ["lang", "h", "sent_no"]).select("lang", "h", "sent_no", "start", "words", "known", "scores").mapInArrow(run, OUT)
 
 
-__all__ = ["BROADCAST_ROWS", "UNKNOWN", "Model", "ModelTooLarge", "beam", "joint", "lattice_join", "nbest"]
+__all__ = ["BROADCAST_BYTES", "UNKNOWN", "Model", "ModelTooLarge", "beam", "joint", "lattice_join", "model_bytes", "nbest", "split"]

@@ -32,7 +32,9 @@ def emission(gold: DataFrame) -> DataFrame:
 
 
 def tables(gold: DataFrame) -> dict[str, tuple]:
-    """Per language: tag trigram rows, weights, emissions, tags of each morpheme, tags of the unknown class (all bounded by the seed)."""
+    """Per language: tag trigram rows, weights, emissions, tags of each morpheme, tags of the unknown class (all bounded by the seed).
+
+    A stem that the seed doesn't have is one of many of its class: the class's emission is shared out over as many stems as the seed has, else unknown stems would be likelier than known ones."""
     c3 = tag_trigrams(gold)
     out: dict[str, list] = {}
     for r in c3.collect():
@@ -46,4 +48,7 @@ def tables(gold: DataFrame) -> dict[str, tuple]:
         else:
             emit[r["t"], r["m"]] = math.log(r["p"])
             options.setdefault(r["m"], []).append(r["t"])
+    for v in out.values():
+        stems = sum(not (m.endswith("#") or m.startswith("+")) for m in v[3])
+        v[4] = {t: p - math.log(max(stems, 1)) for t, p in v[4].items()}
     return {k: tuple(v) for k, v in out.items()}

@@ -104,8 +104,19 @@ def decode(words: list[str], lattice: Callable, score: Callable, fraction: float
     return out
 
 
+class Scores:
+    """Log-probabilities that were looked up elsewhere, in the place of Trigrams."""
+
+    def __init__(self, table: dict[tuple[str, str, str], float], fraction: float):
+        self.table, self.fraction = table, fraction
+
+    def __call__(self, a: str, b: str, m: str) -> float:
+        return self.table[a, b, m]
+
+
 class Tagger:
-    """Joint score: morpheme trigram, tag trigram and emission; a state holds the last two morphemes and tags."""
+    """Joint score: morpheme trigram, tag trigram and emission; a state holds the last two morphemes and tags. Of hypotheses with one state the best is kept, which loses nothing;
+    a beam cuts at word ends only, and none does not cut."""
 
     def __init__(self, morphs: Trigrams, tags: Trigrams, emission: dict[tuple[str, str], float], options: dict[str, list[str]], open_tags: dict[str, float], weights=(1.0, 1.0, 1.0)):
         self.morphs, self.tags, self.emission, self.options, self.open, self.weights = morphs, tags, emission, options, open_tags, weights
@@ -115,7 +126,7 @@ class Tagger:
             return list(self.open.items())
         return [(t, self.emission[t, m]) for t in self.options.get(m, ())] or list(self.open.items())
 
-    def decode(self, words: list[str], lattice: Callable, beam: int = 10) -> tuple[float, list[tuple], list[str]]:
+    def decode(self, words: list[str], lattice: Callable, beam: int | None = 10) -> tuple[float, list[tuple], list[str]]:
         wm, wt, we = self.weights
         live = [(0.0, 0, PAD, PAD, PAD, PAD, None)]
         for word in words:
@@ -123,12 +134,15 @@ class Tagger:
             for cand in lattice(word):
                 states = [(h[0] + (0.0 if cand[4] else self.morphs.fraction), h[2], h[3], h[4], h[5], (), h) for h in live]
                 for m in cand[3]:
-                    step = []
+                    best: dict[tuple, tuple] = {}
                     for s, a, b, x, y, own, h in states:
                         lm = wm * self.morphs(a, b, m)
-                        step += [(s + lm + wt * self.tags(x, y, t) + we * e, b, m, y, t, (*own, t), h) for t, e in self.choices(m)]
-                    step.sort(key=lambda v: -round(v[0], 9))
-                    states = step[: 4 * beam]
+                        for t, e in self.choices(m):
+                            now = s + lm + wt * self.tags(x, y, t) + we * e
+                            was = best.get((b, m, y, t))
+                            if was is None or round(now, 9) > round(was[0], 9):
+                                best[b, m, y, t] = (now, b, m, y, t, (*own, t), h)
+                    states = list(best.values())
                 grown += [(s, h[1] + len(cand[3]), a, b, x, y, (cand, own, h[6])) for s, a, b, x, y, own, h in states]
             grown.sort(key=lambda v: (-round(v[0], 9), v[1]))
             kept, seen = [], set()
@@ -136,7 +150,7 @@ class Tagger:
                 if h[2:6] not in seen:
                     seen.add(h[2:6])
                     kept.append(h)
-            live = kept[:beam]
+            live = kept if beam is None else kept[:beam]
         path, tags, node = [], [], live[0][6]
         while node is not None:
             path.append(node[0])

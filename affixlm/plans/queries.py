@@ -11,6 +11,7 @@ from affixlm.operators import acquire, affixes, bootstrap, decode, evaluate, joi
 from affixlm.operators import gold as G
 from affixlm.operators import lm as L
 from affixlm.operators import text as T
+from affixlm.sources.io import once, stored
 
 from .sqltwins import TAGS, gold_sql, prob_sql, sql
 
@@ -32,27 +33,41 @@ class Corpus:
     """The cuts of the documents table that the queries share."""
 
     def __init__(self, spark: SparkSession, sf_dir: str, lang: str | None = "en", seed: int = 10_000):
-        self.spark, self.lang, self.seed = spark, lang, seed
+        self.spark, self.sf_dir, self.lang, self.seed = spark, sf_dir, lang, seed
         self.docs = T.dedup(spark.read.parquet(f"{sf_dir}/documents.parquet"))
         self.sents = T.sentence_arrays(self.docs if lang is None else self.docs.where(F.col("lang") == lang))
-        self.placed = split.positions(self.sents)
         self._kept: dict[str, DataFrame] = {}
 
-    def tokens(self) -> DataFrame:
-        return T.tokens(self.placed).withColumn("pos", F.col("start") + F.col("tok_no"))
+    @property
+    def placed(self) -> DataFrame:
+        """All sentences with their places. The queries of a session share one table, ordered by language and place."""
+
+        def make() -> DataFrame:
+            every = split.positions(T.sentence_arrays(self.docs))
+            return stored(every.repartitionByRange("lang", "start").sortWithinPartitions("lang", "start"))
+
+        every = once(self.spark, [f"{self.sf_dir}/documents.parquet"], "placed", make, lambda df: [df])
+        return every if self.lang is None else every.where(F.col("lang") == self.lang)
+
+    def tokens(self, role: str | None = None) -> DataFrame:
+        """Words with their places; of a role, only the sentences that it touches are opened."""
+        if role is None:
+            return T.tokens(self.placed).withColumn("pos", F.col("start") + F.col("tok_no"))
+        a, b = split.interval(role, self.seed)
+        met = self.placed.where((F.col("start") < b) & (F.col("start") + F.size("words") > a))
+        return T.tokens(met).withColumn("pos", F.col("start") + F.col("tok_no")).where((F.col("pos") >= a) & (F.col("pos") < b))
 
     def gold_all(self) -> DataFrame:
         return G.split(self.tokens())
 
     def kept(self, name: str, make: Callable[[], DataFrame]) -> DataFrame:
-        """What several steps of a query share is cached; seed, development and test cuts are bounded."""
+        """What several steps of a query share is written once."""
         if name not in self._kept:
-            self._kept[name] = make().cache()
+            self._kept[name] = stored(make())
         return self._kept[name]
 
     def gold(self, role: str = "seed") -> DataFrame:
-        a, b = split.interval(role, self.seed)
-        return self.kept(f"gold {role}", lambda: G.split(self.tokens().where((F.col("pos") >= a) & (F.col("pos") < b))))
+        return self.kept(f"gold {role}", lambda: G.split(self.tokens(role)))
 
     def sentences(self, role: str) -> DataFrame:
         return self.kept(f"sentences {role}", lambda: split.portion(self.placed, split.interval(role, self.seed)))
@@ -329,14 +344,14 @@ def _tokens_out(pred: DataFrame) -> DataFrame:
 def decode_beam(spark, sf):
     """All sentences of all languages."""
     c = Corpus(spark, sf, None)
-    return _tokens_out(decode.beam(c.placed, seed_state(c).model(), 10))
+    return _tokens_out(seed_state(c).split(c.placed, 10))
 
 
 @query()
 def decode_exact_all(spark, sf):
     """The exact search over all sentences of all languages; `decode_exact` is the part of it that SQL can follow."""
     c = Corpus(spark, sf, None)
-    return _tokens_out(decode.beam(c.placed, seed_state(c).model(), None))
+    return _tokens_out(seed_state(c).split(c.placed, None))
 
 
 @query()
@@ -445,7 +460,7 @@ def wer_flat(spark, sf):
 
 
 def compared_beam(c: Corpus, **options) -> DataFrame:
-    return evaluate.compare(decode.beam(c.sentences("test"), seed_state(c, **options).model(), 10), c.gold("test"))
+    return evaluate.compare(seed_state(c, **options).split(c.sentences("test"), 10), c.gold("test"))
 
 
 @query()
@@ -461,10 +476,28 @@ def wer_ps(spark, sf):
 SMALL = {"parts": 2, "threshold": 2}
 
 
+def grown(c: Corpus, cfg: bootstrap.Config, top_seed: int | None = None) -> tuple[list[dict], bootstrap.State]:
+    """All growth rounds, and the state of the round with the least development error. Queries of a session that ask for the same rounds share them."""
+
+    def make():
+        rounds, states = bootstrap.run(c.placed, c.gold_all(), cfg, top_seed)
+        return rounds, states[min(rounds, key=lambda r: (r["wer"], r["round"]))["round"]], states
+
+    rounds, best, _ = once(c.spark, [f"{c.sf_dir}/documents.parquet"], f"grown {c.lang} {cfg} {top_seed}", make, lambda made: [df for s in made[2] if s for df in (s.c3, s.weights, s.comps, s.stems)])
+    return rounds, best
+
+
+def grown_first(c: Corpus, cfg: bootstrap.Config) -> bootstrap.State:
+    """The state that `bootstrap.select` names: the first whose successor does not lower the error."""
+    rounds, _ = grown(c, cfg)
+    states = once(c.spark, [f"{c.sf_dir}/documents.parquet"], f"grown {c.lang} {cfg} None", lambda: None)[2]
+    table = c.spark.createDataFrame([(r["round"], r["wer"]) for r in rounds], "round int, error double")
+    return states[bootstrap.select(table).first()["round"]]
+
+
 @query()
 def bootstrap_rounds(spark, sf):
-    c = Corpus(spark, sf)
-    rounds, _ = bootstrap.run(c.placed, c.gold_all(), bootstrap.Config(**SMALL))
+    rounds, _ = grown(Corpus(spark, sf), bootstrap.Config(**SMALL))
     return spark.createDataFrame([(r["round"], r["wer"], r["stems"]) for r in rounds], "round int, wer double, stems long")
 
 
@@ -480,20 +513,15 @@ def bootstrap_rounds_ten(spark, sf):
     """Ten raw parts and the published frequency threshold, in each language; `bootstrap_rounds` is the small profile."""
     out = []
     for lang in languages(spark, sf):
-        c = Corpus(spark, sf, lang)
-        rounds, _ = bootstrap.run(c.placed, c.gold_all(), bootstrap.Config(**TEN))
+        rounds, _ = grown(Corpus(spark, sf, lang), bootstrap.Config(**TEN))
         out += [(lang, r["round"], r["wer"], r["stems"]) for r in rounds]
-        spark.catalog.clearCache()
     return spark.createDataFrame(out, "lang string, round int, wer double, stems long")
 
 
 @query()
 def wer_stems(spark, sf):
     c = Corpus(spark, sf)
-    rounds, states = bootstrap.run(c.placed, c.gold_all(), bootstrap.Config(**SMALL))
-    table = spark.createDataFrame([(r["round"], r["wer"]) for r in rounds], "round int, error double")
-    best = bootstrap.select(table).first()["round"]
-    return evaluate.wer(evaluate.compare(decode.beam(c.sentences("test"), states[best].model(), 10), c.gold("test")))
+    return evaluate.wer(evaluate.compare(grown_first(c, bootstrap.Config(**SMALL)).split(c.sentences("test")), c.gold("test")))
 
 
 @query()
@@ -501,8 +529,7 @@ def decode_joint(spark, sf):
     """All sentences of all languages."""
     c = Corpus(spark, sf, None)
     s = seed_state(c)
-    model = decode.Model(s.c3, s.weights, s.comps, tags=joint.tables(c.gold()))
-    pred = decode.joint(c.placed, model, 10)
+    pred = decode.split(c.placed, s.c3, s.weights, s.comps, 10, joint.tables(c.gold()))
     return pred.select("lang", "h", "sent_no", "start", "word", G.render().alias("split"), F.array_join("tags", " ").alias("tags"), F.round("logp", 6).alias("logp"))
 
 
@@ -615,8 +642,7 @@ _caps = f"(SELECT lang, side, affix, round(max(share) + 0.2, 6) AS cap FROM {_sh
 
 
 def _new(c: Corpus) -> tuple[DataFrame, DataFrame, DataFrame]:
-    raw = _raw_isolated(c).cache()
-    gold = c.gold().cache()
+    raw, gold = c.kept("raw", lambda: _raw_isolated(c)), c.gold()
     return acquire.frequent(raw, bootstrap.stems_of(_model(c)[1]), 2), raw, gold
 
 
@@ -663,7 +689,7 @@ def _raw_all(spark: SparkSession, sf: str, seed: int = 10_000) -> tuple[DataFram
     """(new stems, split raw words, gold of the seed, stems of the seed)."""
     c = Corpus(spark, sf, None, seed)
     s = seed_state(c)
-    raw = decode.beam(split.portion(c.placed, split.interval("raw", c.seed)), s.model(), 10).select("lang", "word", "prefixes", "stem", "suffixes").cache()
+    raw = c.kept("raw", lambda: s.split(split.portion(c.placed, split.interval("raw", c.seed)), 10).select("lang", "word", "prefixes", "stem", "suffixes"))
     return acquire.frequent(raw, s.stems, acquire.THRESHOLD), raw, c.gold(), s.stems
 
 

@@ -2,6 +2,11 @@
 
 from __future__ import annotations
 
+import re
+import tempfile
+import uuid
+from collections.abc import Callable
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -52,7 +57,7 @@ def read_model(spark: SparkSession, path: str, version: int):
     base = f"{path}/version={version}"
     if spark.read.schema("version int").json(f"{base}/manifest").first()["version"] != version:
         raise ValueError("the manifest is of another version")
-    return State(*(spark.read.parquet(f"{base}/{n}") for n in ("c3", "weights", "comps", "stems")), [])
+    return State(*(spark.read.parquet(f"{base}/{n}") for n in ("c3", "weights", "comps", "stems")))
 
 
 def write_marked_text(splits: DataFrame, path: str) -> None:
@@ -71,3 +76,47 @@ def read_marked_text(spark: SparkSession, path: str) -> DataFrame:
                        part(lambda x: x.endswith("#"), lambda x: F.substring(x, F.lit(1), F.length(x) - 1)).alias("prefixes"),
                        F.element_at(F.filter(m, lambda x: ~x.endswith("#") & ~x.startswith("+")), 1).alias("stem"),
                        part(lambda x: x.startswith("+"), lambda x: F.substring(x, F.lit(2), F.length(x))).alias("suffixes"))
+
+
+def shared_folder(spark: SparkSession) -> str:
+    """spark.checkpoint.dir; a temporary folder where it is unset and all run in one process. On a cluster it must be set."""
+    path = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    if not path:
+        if not re.fullmatch(r"local(\[[^\]]*\])?", spark.sparkContext.master):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
+        spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="affixlm-core-"))
+        path = spark.sparkContext.getCheckpointDir()
+    return path.rstrip("/")
+
+
+def stored(df: DataFrame) -> DataFrame:
+    """df as a Parquet table in the shared folder, read again: it is computed once, holds no executor memory, survives lost executors, and its size is known to the planner."""
+    path = f"{shared_folder(df.sparkSession)}/affixlm-core-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def _files(spark: SparkSession, path: str) -> tuple:
+    """(name, bytes, time) of the files of a path, or () if there is none; by Hadoop's file systems, so that any store will do."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    fs = at.getFileSystem(spark._jsc.hadoopConfiguration())
+    if not fs.exists(at):
+        return ()
+    if fs.getFileStatus(at).isFile():
+        found = [fs.getFileStatus(at)]
+    else:
+        found = list(fs.listStatus(at))
+    return tuple(sorted((f.getPath().getName(), f.getLen(), f.getModificationTime()) for f in found))
+
+
+_SHARED: dict[tuple, tuple[object, list[str]]] = {}
+
+
+def once(spark: SparkSession, inputs: list[str], name: str, make: Callable[[], object], tables: Callable[[object], list[DataFrame]] = lambda made: []):
+    """What make returns, made once for a session and the present state of the input files. It is made again when an input changes, or when a table that it rests on is gone."""
+    key = (spark.sparkContext.applicationId, name, *((i, _files(spark, i)) for i in inputs))
+    if key in _SHARED and all(_files(spark, path) for path in _SHARED[key][1]):
+        return _SHARED[key][0]
+    made = make()
+    _SHARED[key] = made, [f for df in tables(made) for f in df.inputFiles()[:1]]
+    return made
