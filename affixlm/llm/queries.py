@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from . import metric_join, minhash, packing, pii, quality, recompress, secrets, sentencepiece_scan, simhash, token_counts
 from .common import load
+from .sqltwins import OP2, OP9, OP10
 
 
 def op1_quality_bayes(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -49,4 +50,4 @@ def op10_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {f.__name__: f for f in (op1_quality_bayes, op2_embedding_near_dedup, op3_simhash_fingerprints, op4_sentencepiece_scan, op5_length_packing, op6_secret_scan, op7_contextual_pii, op8_edit_aware_counts, op9_minhash_near_dedup, op10_substring_dedup)}
-ORACLES: dict[str, str] = {}
+ORACLES = {"op2_embedding_near_dedup": OP2, "op9_minhash_near_dedup": OP9, "op10_substring_dedup": OP10}
