@@ -1,6 +1,7 @@
 """Personal data: base patterns, and bootstrapped contextual extraction of what they miss.
 
-Seeds are the base matches (e-mail, IP address, payment card, phone). The two words before an identifier-like token (one with '@' or four digits) form its lexical pattern. Patterns and
+Seeds are the base matches (e-mail, IP address, payment card, phone). The two words before an identifier-like token (one with '@' or four digits) form its lexical pattern; a base match counts
+as one word, named by its kind, so each stretch of a text belongs to few patterns, however many matches one token holds. Patterns and
 token strings make a bipartite graph, aggregated over the whole corpus. Spark scores it in rounds: a pattern's confidence in a kind is the smoothed mean score of its distinct instances; a
 token string that is no seed gets, damped, the noisy-or of its patterns. Patterns with enough confidence and enough distinct seeds then mark their other instances, as kind context_<kind>.
 
@@ -70,28 +71,50 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
     return sorted(out, key=lambda s: (s[0], s[2]))
 
 
-def _before(text: str, start: int) -> str:
-    """The two words before a position, lowered and stripped: its lexical pattern."""
+def merged(base: list[tuple[int, int, int]]) -> list[tuple[int, int, int]]:
+    """Base spans by start, those that overlap as one (of the first one's kind)."""
+    out: list[tuple[int, int, int]] = []
+    for s, e, k in base:
+        if out and s < out[-1][1]:
+            out[-1] = out[-1][0], max(out[-1][1], e), out[-1][2]
+        else:
+            out.append((s, e, k))
+    return out
+
+
+def _before(text: str, start: int, spans: list[tuple[int, int, int]], i: int) -> str:
+    """The two words before a position, lowered: its lexical pattern. spans[:i] are the merged base spans that end by start."""
     words: list[str] = []
     end = start
     while len(words) < 2 and end > 0:
-        while end > 0 and text[end - 1].isspace():
+        floor = spans[i - 1][1] if i else 0
+        while end > floor and text[end - 1].isspace():
             end -= 1
         begin = end
-        while begin > 0 and not text[begin - 1].isspace():
+        while begin > floor and not text[begin - 1].isspace():
             begin -= 1
-        if begin == end:
+        if begin < end:
+            words.append(text[begin:end].lower())
+            end = begin
+        elif i:
+            i -= 1
+            words.append(f"<{KINDS[spans[i][2]]}>")
+            end = spans[i][0]
+        else:
             break
-        words.append(text[begin:end].lower())
-        end = begin
     return " ".join(reversed(words))
 
 
 def mentions(text: str, base: list[tuple[int, int, int]]):
     """(start, end, pattern, instance, kind number or -1) of base spans and of the other identifier-like tokens."""
+    taken, i = merged(base), 0
     for s, e, k in base:
-        yield s, e, _before(text, s), text[s:e], k
-    taken, i, reached = base, 0, -1
+        while i < len(taken) and taken[i][1] <= s:
+            i += 1
+        if s == taken[i][0]:
+            pattern = _before(text, s, taken, i)
+        yield s, e, pattern, text[s:e], k  # a span within another shares its pattern
+    i, reached = 0, -1
     for m in _LIKELY.finditer(text):
         if m.start() < reached:
             continue
@@ -106,9 +129,9 @@ def mentions(text: str, base: list[tuple[int, int, int]]):
             continue
         while i < len(taken) and taken[i][1] <= s:
             i += 1
-        if any(a < e and s < b for a, b, _ in taken[max(0, i - 4) : i + 4]):
+        if i < len(taken) and taken[i][0] < e:
             continue
-        yield s, e, _before(text, s), text[s:e], -1
+        yield s, e, _before(text, s, taken, i), text[s:e], -1
 
 
 def scan(docs: DataFrame) -> DataFrame:

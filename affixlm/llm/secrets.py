@@ -15,6 +15,7 @@ from __future__ import annotations
 
 import math
 
+import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -33,23 +34,48 @@ ACCESS, HEX, RUN = "AKIA[A-Z0-9]+", "[0-9a-f]{32,}", "[A-Za-z0-9+/_=-]{20,}"
 _DIGITS, _LOWER, _UPPER = "0123456789", "abcdefghijklmnopqrstuvwxyz", "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
 
 
+def bound(value: Column, use) -> Column:
+    """use(value), with value computed once: a column that a lambda refers to would be computed for each element."""
+    return F.element_at(F.transform(F.array(value), use), 1)
+
+
 def _prefix_sums(x: Column) -> Column:
-    """Sums before each element, in blocks of 64 so that long arrays stay cheap."""
+    """Sums before each element, in two levels of blocks of 64, so that an element costs at most 128 steps, and one of 4096 blocks one more."""
     total = lambda a: F.aggregate(a, F.lit(0), lambda s, v: s + v)
-    block = F.transform(F.sequence(F.lit(0), F.floor((F.size(x) - 1) / 64).cast("int")), lambda b: total(F.slice(x, b * 64 + 1, 64)))
-    before = F.transform(F.sequence(F.lit(0), F.size(block) - 1), lambda b: total(F.slice(block, F.lit(1), b)))
-    return F.transform(F.sequence(F.lit(0), F.size(x) - 1), lambda i: F.element_at(before, (F.floor(i / 64) + 1).cast("int")) + total(F.slice(x, (i - i % 64) + 1, i % 64)))
+    blocks = lambda a: F.transform(F.sequence(F.lit(0), F.floor((F.size(a) - 1) / 64).cast("int")), lambda b: total(F.slice(a, b * 64 + 1, 64)))
+    upto = lambda a, i: total(F.slice(a, (i - i % 64) + 1, i % 64))
+
+    def sums(x: Column, small: Column, large: Column, before: Column) -> Column:
+        return F.transform(F.sequence(F.lit(0), F.size(x) - 1), lambda i: F.element_at(before, (F.floor(i / 4096) + 1).cast("int")) + upto(small, F.floor(i / 64).cast("int")) + upto(x, i))
+
+    def first(large: Column) -> Column:
+        return F.transform(F.sequence(F.lit(0), F.size(large) - 1), lambda b: total(F.slice(large, F.lit(1), b)))
+
+    return bound(x, lambda x: bound(blocks(x), lambda small: bound(blocks(small), lambda large: bound(first(large), lambda before: sums(x, small, large, before)))))
 
 
 def _add_matches(df: DataFrame, name: str, pattern: str, group: int) -> DataFrame:
     """Adds column name: array of (s, e, g) of the leftmost non-overlapping matches, g their group; null where there are none."""
     p, held = F.lit(pattern), F.col("__text").rlike(pattern)
-    df = df.withColumn("__m", F.when(held, F.regexp_extract_all("__text", p, F.lit(0)))).withColumn("__g", F.when(held, F.regexp_extract_all("__text", p, F.lit(group))))
-    df = df.withColumn("__gap", F.when(held, F.transform(F.split("__text", pattern, -1), lambda x: F.length(x)))).withColumn("__len", F.transform("__m", lambda x: F.length(x)))
-    df = df.withColumn("__both", F.zip_with(F.slice("__gap", F.lit(1), F.size("__m")), "__len", lambda a, b: a + b)).withColumn("__sum", F.when(F.col("__both").isNotNull(), _prefix_sums(F.col("__both"))))
-    at = lambda c, i: F.element_at(F.col(c), i)
-    spans = F.transform(F.sequence(F.lit(1), F.size("__m")), lambda i: F.struct((at("__sum", i) + at("__gap", i)).alias("s"), (at("__sum", i) + at("__both", i)).alias("e"), at("__g", i).alias("g")))
-    return df.withColumn(name, F.when(F.col("__m").isNotNull(), spans)).drop("__m", "__g", "__gap", "__len", "__both", "__sum")
+    at = lambda c, i: F.element_at(c, i)
+
+    def spans(m: Column, g: Column, gap: Column, both: Column, sums: Column) -> Column:
+        return F.transform(F.sequence(F.lit(1), F.size(m)), lambda i: F.struct((at(sums, i) + at(gap, i)).alias("s"), (at(sums, i) + at(both, i)).alias("e"), at(g, i).alias("g")))
+
+    def placed(m: Column, g: Column, gap: Column) -> Column:
+        both = F.zip_with(F.slice(gap, F.lit(1), F.size(m)), m, lambda a, b: a + F.length(b))
+        return bound(both, lambda both: bound(_prefix_sums(both), lambda sums: spans(m, g, gap, both, sums)))
+
+    gaps = F.transform(F.split("__text", pattern, -1), lambda x: F.length(x))
+    found = bound(F.regexp_extract_all("__text", p, F.lit(0)), lambda m: bound(F.regexp_extract_all("__text", p, F.lit(group)), lambda g: bound(gaps, lambda gap: placed(m, g, gap))))
+    return df.withColumn(name, F.when(held, found))
+
+
+def _rank(values: Column, x: Column, own: bool) -> Column:
+    """How many of ascending values are below x (own: or equal to it), by bisection."""
+    steps = F.lit(np.array([1 << i for i in reversed(range(31))], dtype=np.int32))
+    fits = lambda v: (v <= x) if own else (v < x)
+    return F.aggregate(F.filter(steps, lambda s: s <= F.size(values)), F.lit(0), lambda at, s: F.when((at + s <= F.size(values)) & F.coalesce(fits(F.get(values, at + s - 1)), F.lit(False)), at + s).otherwise(at))
 
 
 def _kind(column: str, kind: int, least: int) -> Column:
@@ -105,8 +131,10 @@ def scan(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
         df = _add_matches(df, name, pattern, group)
     df = df.withColumn("base", F.array_sort(F.concat(_kind("assign", 0, 8), _kind("access", 1, 16), _kind("hex", 2, 32))))
     mixed = lambda x: x.g.rlike("[0-9]") & x.g.rlike("[A-Za-z]") & (F.length(F.rtrim(x.g, F.lit("="))) >= 20)
-    free = lambda x: ~F.exists("base", lambda b: (b.s < x.e) & (x.s < b.e))
-    df = df.withColumn("free", F.filter("run", lambda x: mixed(x) & free(x))).withColumn("judged", F.transform("free", lambda x: F.struct(x.s.alias("s"), x.e.alias("e"), tested(x.g).alias("t"))))
+    #: A run is free if as many base spans end by its start as start before its end.
+    begins, ends = F.transform("base", lambda b: b.s), F.array_sort(F.transform("base", lambda b: b.e))
+    free = lambda runs: bound(begins, lambda bs: bound(ends, lambda es: F.filter(runs, lambda x: _rank(bs, x.e, False) == _rank(es, x.s, True))))
+    df = df.withColumn("free", free(F.filter("run", mixed))).withColumn("judged", F.transform("free", lambda x: F.struct(x.s.alias("s"), x.e.alias("e"), tested(x.g).alias("t"))))
     tried = lambda x: F.struct(x.s.alias("s"), x.e.alias("e"), sum((F.when(x.t.n >= c, 1).otherwise(0) for c in LENGTH_CLASSES), F.lit(0)).alias("c"), F.least(F.floor(-F.log10(F.greatest(x.t.p, F.lit(1e-300))) * 20), F.lit(BINS - 1)).cast("int").alias("bin"))
     return df.select("id", "base", F.coalesce(F.transform("judged", tried), F.array().cast("array<struct<s:int,e:int,c:int,bin:int>>")).alias("tried"))
 
