@@ -18,7 +18,7 @@ def op2_embedding_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op3_simhash_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return simhash.edited_fingerprints(load(spark, sf_dir, "documents"))
+    return simhash.digest(load(spark, sf_dir, "documents"))
 
 
 def op4_sentencepiece_scan(spark: SparkSession, sf_dir: str) -> DataFrame:

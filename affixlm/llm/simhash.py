@@ -5,7 +5,8 @@ occurrence votes for or against each bit with the bits of two 64-bit hashes; a b
 Several counters share one long; a text has fewer than 2^31 words, so they can't overflow.
 
 Search: fingerprints within a Hamming radius r agree in at least m - r of m equal blocks, so for each choice of m - r blocks a table keyed by
-those blocks alone finds every pair (C(m, r) tables). Equal fingerprints are collapsed before the tables are joined.
+those blocks alone finds every pair (C(m, r) tables). Equal fingerprints are collapsed before the tables are joined, a pair counts only in the
+first table where it meets (no pass to remove repeats), and the rows of each key are dealt over a few parts, so that hot blocks are shared out.
 
 Defined cases: null text counts as empty; a text without words has the zero fingerprint; a null id is an id like others (it sorts first);
 rows that repeat an id are rows of their own, ordered by text. Extra columns are ignored."""
@@ -18,13 +19,15 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import number
+from .common import cut, number
 
 SIZE, BITS = 5, 128
 #: Documents a range bucket should hold, and the most buckets (bounds that one literal array holds).
 BUCKET_ROWS, MOST_BUCKETS = 1000, 1 << 16
 #: Terms that eight 8-bit counters in a signed long can count.
 BLOCK = 127
+#: Hamming radius and equal blocks of the search; parts that the rows of a block key are dealt over.
+RADIUS, BLOCKS, SALTS = 6, 8, 8
 
 
 def word_hashes(text: Column) -> Column:
@@ -71,10 +74,8 @@ def distance(f1, f2, g1, g2) -> Column:
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id_col, fingerprint, f1, f2) for each distinct (id, text)."""
     rows = docs.select(F.col(id_col).alias("__id"), F.coalesce(text_col, F.lit("")).alias("__t")).withColumn("__x", F.xxhash64("__t", F.length("__t")))
-    once = rows.groupBy("__id", "__x").agg(F.count("*").alias("__c")).where("__c > 1")
-    got = votes(rows, ["__id", "__x"], "__t").join(once, ["__id", "__x"], "left")
-    #: Repeated rows multiply all votes alike, which leaves each majority as it is.
-    return got.select(F.col("__id").alias(id_col), hexed(F.col("f1"), F.col("f2")).alias("fingerprint"), "f1", "f2")
+    # repeated rows multiply all votes alike, which leaves each majority as it is
+    return votes(rows, ["__id", "__x"], "__t").select(F.col("__id").alias(id_col), hexed(F.col("f1"), F.col("f2")).alias("fingerprint"), "f1", "f2")
 
 
 def block_keys(f1: Column, f2: Column, radius: int, blocks: int) -> Column:
@@ -87,15 +88,43 @@ def block_keys(f1: Column, f2: Column, radius: int, blocks: int) -> Column:
     return F.array(*keys)
 
 
-def search(queries: DataFrame, index: DataFrame, radius: int = 6, blocks: int = 8, id_col: str = "doc_id") -> DataFrame:
-    """(query_id, found_id, hamming) of every row of index within radius of a row of queries (both as from fingerprints), itself excluded by id."""
-    q, x = (df.select(F.col("f1").alias(f"{p}1"), F.col("f2").alias(f"{p}2")).distinct() for df, p in ((queries, "q"), (index, "x")))
-    q = q.withColumn("key", F.explode(block_keys(F.col("q1"), F.col("q2"), radius, blocks)))
-    x = x.withColumn("key", F.explode(block_keys(F.col("x1"), F.col("x2"), radius, blocks)))
-    met = q.join(x, "key").withColumn("hamming", distance("q1", "q2", "x1", "x2")).where(F.col("hamming") <= radius).select("q1", "q2", "x1", "x2", "hamming").distinct()
+def _first_table(k: Column, a: Column, b: Column, radius: int, blocks: int) -> Column:
+    """Whether table k is the first in which two fingerprints meet, a and b being the differing bits of their halves: a pair counts in one table only."""
+    width = BITS // blocks
+    half = blocks // 2
+    same = [((a if i < half else b).bitwiseAND(F.lit(int(np.int64(np.uint64(((1 << width) - 1) << (i % half * width)).view(np.int64))))) == 0).cast("int") for i in range(blocks)]
+    agree = sum((c * (1 << i) for i, c in enumerate(same)), F.lit(0))
+    tables = F.lit(np.array([sum(1 << i for i in chosen) for chosen in itertools.combinations(range(blocks), blocks - radius)], dtype=np.int32))
+    return F.array_position(F.transform(tables, lambda t: t.bitwiseAND(agree) == t), F.lit(True)) == k + 1
+
+
+def within(queries: DataFrame, index: DataFrame, radius: int = RADIUS, blocks: int = BLOCKS) -> DataFrame:
+    """(q1, q2, x1, x2, n, hamming): each distinct fingerprint of queries with each one of index within radius, once; n rows of index have it.
+
+    Every key is dealt over SALTS parts by the fingerprint of the index side, the query side goes to all of them."""
+    if BITS % blocks or blocks % 2 or not 0 <= radius < blocks:
+        raise ValueError("blocks must be even, divide the bits and be more than the radius")
+    q = queries.select(F.col("f1").alias("q1"), F.col("f2").alias("q2")).distinct()
+    x = index.groupBy(F.col("f1").alias("x1"), F.col("f2").alias("x2")).agg(F.count("*").alias("n"))
+    q = q.select("q1", "q2", F.posexplode(block_keys(F.col("q1"), F.col("q2"), radius, blocks)).alias("k", "key")).withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    x = x.select("x1", "x2", "n", F.explode(block_keys(F.col("x1"), F.col("x2"), radius, blocks)).alias("key"), F.pmod(F.xxhash64("x1", "x2"), F.lit(SALTS)).cast("int").alias("salt"))
+    met = q.join(x, ["key", "salt"]).withColumn("hamming", distance("q1", "q2", "x1", "x2")).where(F.col("hamming") <= radius)
+    first = _first_table(F.col("k"), F.col("q1").bitwiseXOR(F.col("x1")), F.col("q2").bitwiseXOR(F.col("x2")), radius, blocks)
+    return met.where(first).select("q1", "q2", "x1", "x2", "n", "hamming")
+
+
+def search(queries: DataFrame, index: DataFrame, radius: int = RADIUS, blocks: int = BLOCKS, id_col: str = "doc_id") -> DataFrame:
+    """(query_id, found_id, hamming) of every row of index within radius of a row of queries (both as from fingerprints), itself excluded by id.
+
+    One row for each pair of ids: for counts and classes without them, see `within` and `neighbours`."""
     left = queries.select(F.col(id_col).alias("query_id"), F.col("f1").alias("q1"), F.col("f2").alias("q2"))
     right = index.select(F.col(id_col).alias("found_id"), F.col("f1").alias("x1"), F.col("f2").alias("x2"))
-    return met.join(left, ["q1", "q2"]).join(right, ["x1", "x2"]).where("query_id <> found_id").select("query_id", "found_id", "hamming")
+    return within(queries, index, radius, blocks).join(left, ["q1", "q2"]).join(right, ["x1", "x2"]).where("query_id <> found_id").select("query_id", "found_id", "hamming")
+
+
+def neighbours(queries: DataFrame, index: DataFrame, radius: int = RADIUS, blocks: int = BLOCKS) -> DataFrame:
+    """(f1, f2, n_within, n_classes) for each distinct fingerprint of queries: rows and distinct fingerprints of index within radius (its own among them)."""
+    return within(queries, index, radius, blocks).groupBy(F.col("q1").alias("f1"), F.col("q2").alias("f2")).agg(F.sum("n").alias("n_within"), F.count("*").alias("n_classes"))
 
 
 def _bucket(x: Column, bounds: list[int]) -> Column:
@@ -125,8 +154,8 @@ def with_next(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return both.select("bucket", F.row_number().over(order).alias("rn"), "ghost", "id", "text", F.coalesce(F.lead("text").over(order), F.lit("")).alias("next_text"))
 
 
-def edited_fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Each text against its edited form (the last half of its code points replaced by the first as many of the next document) and against the next document."""
+def edited_fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", halves: bool = False) -> DataFrame:
+    """Each text against its edited form (the last half of its code points replaced by the first as many of the next document) and against the next document; with halves, f1 and f2 too."""
     n = F.length("text")
     half = F.floor(n / 2).cast("int")
     edited = F.concat(F.substring(F.col("text"), F.lit(1), n - half), F.substring(F.col("next_text"), F.lit(1), half))
@@ -141,4 +170,13 @@ def edited_fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     pair = pair.withColumn("n1", F.lead("f1").over(order)).withColumn("n2", F.lead("f2").over(order)).where("NOT ghost")
     return pair.select(
         F.col("id").alias(id_col), "n_chars", "edited_sha256", hexed(F.col("f1"), F.col("f2")).alias("fingerprint"), hexed(F.col("e1"), F.col("e2")).alias("edited_fingerprint"),
-        (1 - distance("f1", "f2", "e1", "e2") / BITS).alias("near_edited"), (1 - distance("f1", "f2", "n1", "n2") / BITS).alias("near_next"))
+        (1 - distance("f1", "f2", "e1", "e2") / BITS).alias("near_edited"), (1 - distance("f1", "f2", "n1", "n2") / BITS).alias("near_next"), *(["f1", "f2"] if halves else []))
+
+
+def digest(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", every: int = 100, radius: int = RADIUS, blocks: int = BLOCKS) -> DataFrame:
+    """edited_fingerprints with n_near long: for rows whose id is divisible by `every` (the queries), how many other rows have a fingerprint within radius, null for the rest."""
+    rows = cut(edited_fingerprints(docs, id_col, text_col, halves=True))
+    asks = F.coalesce(F.col(id_col) % every == 0, F.lit(False))
+    near = neighbours(rows.where(asks).select("f1", "f2"), rows.select("f1", "f2"), radius, blocks).select("f1", "f2", "n_within")
+    found = rows.where(asks).join(near, ["f1", "f2"]).withColumn("n_near", F.col("n_within") - 1).drop("n_within", "f1", "f2")
+    return rows.where(~asks).drop("f1", "f2").withColumn("n_near", F.lit(None).cast("long")).unionByName(found)
