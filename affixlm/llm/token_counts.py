@@ -7,7 +7,7 @@ An edit (start, end, replacement), in code points, finds its leaves by descendin
 stretch into leaves again, counts those alone, and updates sums on the paths to the root; if the number of leaves changes, leaf counts are moved and only sums are rebuilt.
 
 Defined cases: null text counts as empty, without leaves; offsets beyond the text are clipped; edits of a document are applied from the last to the first, on offsets of
-the original text, and must not overlap; rows without edits keep their counts; extra columns are ignored."""
+the text they are given for, and must not overlap; rows without edits keep their counts; extra columns are ignored."""
 
 from __future__ import annotations
 
@@ -119,31 +119,60 @@ class Counter:
         return after, sum(map(len, parts))
 
 
+_EDITS = "array<struct<start:int,end:int,new:string>>"
+_KEPT = "id long, text string, n_tokens long, lengths array<int>, counts array<int>"
 _KINDS = "id long, n_tokens long, n_edited long, n_leaves long, encoded_again long, lengths array<int>, counts array<int>"
 
 
-def count(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", edits: Column | None = None, path: str = RANKS, size: int = LEAF) -> DataFrame:
-    """(id_col, n_tokens, n_edited, n_leaves, encoded_again, lengths, counts) for each row. edits: a column of array<struct<start, end, new>>; lengths and counts are the leaves after them."""
-    none = F.array().cast("array<struct<start:int,end:int,new:string>>")
-    rows = docs.select(number(docs, id_col).alias("id"), F.coalesce(text_col, F.lit("")).alias("text"), (none if edits is None else F.coalesce(edits.cast("array<struct<start:int,end:int,new:string>>"), none)).alias("edits"))
+def build(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", edits: Column | None = None, path: str = RANKS, size: int = LEAF) -> DataFrame:
+    """(id_col, text, n_tokens, lengths, counts[, edits]) for each row: the leaves of its tree, to be kept as a table and given to `apply_edits`."""
+    rows = docs.select(number(docs, id_col).alias("id"), F.coalesce(text_col, F.lit("")).alias("text"), *([] if edits is None else [edits.cast(_EDITS).alias("edits")]))
+
+    def run(batches):
+        counter = Counter(path, size)
+        for batch in batches:
+            trees = [counter.build(text.as_py()) for text in batch.column(1)]
+            leaf = lambda t, values: values[t.width : t.width + t.n]
+            columns = [batch.column(0), batch.column(1), pa.array([t.total for t in trees], pa.int64()), pa.array([leaf(t, t.length) for t in trees], pa.list_(pa.int32())), pa.array([leaf(t, t.count) for t in trees], pa.list_(pa.int32()))]
+            names = ["id", "text", "n_tokens", "lengths", "counts"]
+            yield pa.RecordBatch.from_arrays([*columns, *([] if edits is None else [batch.column(2)])], [*names, *([] if edits is None else ["edits"])])
+
+    return rows.mapInArrow(run, _KEPT + ("" if edits is None else ", edits " + _EDITS)).withColumnRenamed("id", id_col)
+
+
+def apply_edits(kept: DataFrame, edits: Column, id_col: str = "doc_id", path: str = RANKS, size: int = LEAF, with_text: bool = False) -> DataFrame:
+    """Edits on rows of `build` (or on earlier results of this function with_text, whose n_edited and text they take): only leaves that an edit touches are encoded.
+
+    (id_col, n_tokens, n_edited, n_leaves, encoded_again, lengths, counts[, text]); n_tokens is the count before, lengths and counts are the leaves after. Null edits count as none."""
+    changes = F.coalesce(edits.cast(_EDITS), F.array().cast(_EDITS))
+    rows = kept.select(number(kept, id_col).alias("id"), F.coalesce("text", F.lit("")).alias("text"), "lengths", "counts", changes.alias("edits"))
 
     def run(batches):
         counter = Counter(path, size)
         for batch in batches:
             found = []
-            for text, changes in zip(batch.column(1), batch.column(2), strict=True):
-                text, again = text.as_py(), 0
-                tree = counter.build(text)
+            for text, lengths, counts, changes in zip(*(batch.column(k) for k in range(1, 5)), strict=True):
+                text, again, tree = text.as_py(), 0, Tree(lengths.as_py(), counts.as_py())
                 first, n = tree.total, tree.n
                 for e in sorted(changes.as_py(), key=lambda e: (e["start"], e["end"]), reverse=True):
                     text, more = counter.edit(tree, text, e["start"], e["end"], e["new"] or "")
                     again += more
                 own = slice(tree.width, tree.width + tree.n)
-                found.append((first, tree.total, n, again, tree.length[own], tree.count[own]))
-            columns = list(zip(*found, strict=True)) or [[]] * 6
-            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(columns[k], pa.int64()) for k in range(4)), *(pa.array(columns[k], pa.list_(pa.int32())) for k in (4, 5))], ["id", "n_tokens", "n_edited", "n_leaves", "encoded_again", "lengths", "counts"])
+                found.append((first, tree.total, n, again, tree.length[own], tree.count[own], text))
+            columns = list(zip(*found, strict=True)) or [[]] * 7
+            made = [batch.column(0), *(pa.array(columns[k], pa.int64()) for k in range(4)), *(pa.array(columns[k], pa.list_(pa.int32())) for k in (4, 5))]
+            names = ["id", "n_tokens", "n_edited", "n_leaves", "encoded_again", "lengths", "counts"]
+            yield pa.RecordBatch.from_arrays([*made, *([pa.array(columns[6], pa.string())] if with_text else [])], [*names, *(["text"] if with_text else [])])
+
+    return rows.mapInArrow(run, _KINDS + (", text string" if with_text else "")).withColumnRenamed("id", id_col)
+
+
+def count(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", edits: Column | None = None, path: str = RANKS, size: int = LEAF) -> DataFrame:
+    """(id_col, n_tokens, n_edited, n_leaves, encoded_again, lengths, counts) for each row: trees built, then edited, without a table between.
 
-    return rows.mapInArrow(run, _KINDS).withColumnRenamed("id", id_col)
+    edits: a column of array<struct<start, end, new>>; lengths and counts are the leaves after them."""
+    none = F.array().cast(_EDITS)
+    return apply_edits(build(docs, id_col, text_col, none if edits is None else F.coalesce(edits.cast(_EDITS), none), path, size), F.col("edits"), id_col, path, size)
 
 
 def sample_edits(text_col: str) -> Column:
