@@ -126,7 +126,8 @@ _KINDS = "id long, n_tokens long, n_edited long, n_leaves long, encoded_again lo
 
 def build(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", edits: Column | None = None, path: str = RANKS, size: int = LEAF) -> DataFrame:
     """(id_col, text, n_tokens, lengths, counts[, edits]) for each row: the leaves of its tree, to be kept as a table and given to `apply_edits`."""
-    rows = docs.select(number(docs, id_col).alias("id"), F.coalesce(text_col, F.lit("")).alias("text"), *([] if edits is None else [edits.cast(_EDITS).alias("edits")]))
+    edited = ["edits"] if edits is not None else []
+    rows = docs.select(number(docs, id_col).alias("id"), F.coalesce(text_col, F.lit("")).alias("text"), *(edits.cast(_EDITS).alias(c) for c in edited))
 
     def run(batches):
         counter = Counter(path, size)
@@ -135,9 +136,9 @@ def build(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", edits
             leaf = lambda t, values: values[t.width : t.width + t.n]
             columns = [batch.column(0), batch.column(1), pa.array([t.total for t in trees], pa.int64()), pa.array([leaf(t, t.length) for t in trees], pa.list_(pa.int32())), pa.array([leaf(t, t.count) for t in trees], pa.list_(pa.int32()))]
             names = ["id", "text", "n_tokens", "lengths", "counts"]
-            yield pa.RecordBatch.from_arrays([*columns, *([] if edits is None else [batch.column(2)])], [*names, *([] if edits is None else ["edits"])])
+            yield pa.RecordBatch.from_arrays([*columns, *(batch.column(2) for _ in edited)], [*names, *edited])
 
-    return rows.mapInArrow(run, _KEPT + ("" if edits is None else ", edits " + _EDITS)).withColumnRenamed("id", id_col)
+    return rows.mapInArrow(run, _KEPT + "".join(f", {c} {_EDITS}" for c in edited)).withColumnRenamed("id", id_col)
 
 
 def apply_edits(kept: DataFrame, edits: Column, id_col: str = "doc_id", path: str = RANKS, size: int = LEAF, with_text: bool = False) -> DataFrame:
