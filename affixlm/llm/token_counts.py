@@ -96,9 +96,13 @@ class Counter:
     def __init__(self, path: str, size: int = LEAF):
         self.encode, self.size = encoding(path).encode_ordinary, size
 
-    def build(self, text: str) -> Tree:
+    def count(self, text: str) -> tuple[list[int], list[int]]:
+        """Lengths and token counts of the leaves."""
         parts = leaves(text, self.size)
-        return Tree([len(p) for p in parts], [len(self.encode(p)) for p in parts])
+        return [len(p) for p in parts], [len(self.encode(p)) for p in parts]
+
+    def build(self, text: str) -> Tree:
+        return Tree(*self.count(text))
 
     def edit(self, tree: Tree, text: str, start: int, end: int, new: str) -> tuple[str, int]:
         """Applies an edit to tree; the new text and how many code points were encoded again."""
@@ -132,9 +136,8 @@ def build(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", edits
     def run(batches):
         counter = Counter(path, size)
         for batch in batches:
-            trees = [counter.build(text.as_py()) for text in batch.column(1)]
-            leaf = lambda t, values: values[t.width : t.width + t.n]
-            columns = [batch.column(0), batch.column(1), pa.array([t.total for t in trees], pa.int64()), pa.array([leaf(t, t.length) for t in trees], pa.list_(pa.int32())), pa.array([leaf(t, t.count) for t in trees], pa.list_(pa.int32()))]
+            kept = [counter.count(text.as_py()) for text in batch.column(1)]
+            columns = [batch.column(0), batch.column(1), pa.array([sum(c) for _, c in kept], pa.int64()), *(pa.array([k[i] for k in kept], pa.list_(pa.int32())) for i in (0, 1))]
             names = ["id", "text", "n_tokens", "lengths", "counts"]
             yield pa.RecordBatch.from_arrays([*columns, *(batch.column(2) for _ in edited)], [*names, *edited])
 
