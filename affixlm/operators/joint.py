@@ -7,6 +7,8 @@ import math
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from affixlm.sources.io import stored
+
 from . import gold as G
 from . import lm as L
 
@@ -35,12 +37,12 @@ def tables(gold: DataFrame) -> dict[str, tuple]:
     """Per language: tag trigram rows, weights, emissions, tags of each morpheme, tags of the unknown class (all bounded by the seed).
 
     A stem that the seed doesn't have is one of many of its class: the class's emission is shared out over as many stems as the seed has, else unknown stems would be likelier than known ones."""
-    c3 = tag_trigrams(gold)
+    c3 = stored(tag_trigrams(gold))
     out: dict[str, list] = {}
     for r in c3.collect():
         out.setdefault(r["lang"], [[], None, {}, {}, {}])[0].append((r["a"], r["b"], r["m"], r["n"]))
-    for r in L.leave_one_out(c3).collect():
-        out[r["lang"]][1] = (r["l1"], r["l2"], r["l3"])
+    for lang, rows in L.arrays(c3).items():
+        out[lang][1] = L.left_out(*rows)
     for r in emission(gold).collect():
         _, _, emit, options, open_tags = out[r["lang"]]
         if r["m"] == L.UNKNOWN:
